@@ -2,7 +2,11 @@
 
 from __future__ import annotations
 
-from clustertune.llm import quality_rules
+from clustertune.llm import decontaminate, quality_rules, shuffle
 
-QUERIES = {"op9_quality_rules": quality_rules.query}
-ORACLES = {"op9_quality_rules": quality_rules.ORACLE_SQL}
+QUERIES = {
+    "op2_hypergeometric_shuffle": shuffle.query,
+    "op8_decontamination": decontaminate.query,
+    "op9_quality_rules": quality_rules.query,
+}
+ORACLES = {"op8_decontamination": decontaminate.ORACLE_SQL, "op9_quality_rules": quality_rules.ORACLE_SQL}
