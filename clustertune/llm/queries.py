@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from clustertune.llm import decontaminate, quality_rules, shuffle, token_counts
+from clustertune.llm import byte_bpe, decontaminate, quality_rules, shuffle, token_counts
 
 QUERIES = {
     "op2_hypergeometric_shuffle": shuffle.query,
     "op3_token_counts": token_counts.query,
+    "op6_byte_bpe": byte_bpe.query,
     "op8_decontamination": decontaminate.query,
     "op9_quality_rules": quality_rules.query,
 }
