@@ -23,7 +23,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-MAX_PIECES = 400_000
+MAX_PIECES = 600_000
 BITS = 6
 LOW = (1 << BITS) - 1
 
@@ -33,45 +33,6 @@ def read_ranks(path: str) -> dict[bytes, int]:
         return {base64.b64decode(a): int(b) for a, b in (line.split() for line in f if line.strip())}
 
 
-class RankQueue:
-    """Positions by rank; the lowest rank comes first and, in it, the leftmost position."""
-
-    def __init__(self) -> None:
-        self.buckets: dict[int, list[int]] = {}
-        self.leaf: dict[int, int] = {}
-        self.mid: dict[int, int] = {}
-        self.top = 0
-
-    def push(self, rank: int, at: int) -> None:
-        bucket = self.buckets.get(rank)
-        if bucket:
-            heapq.heappush(bucket, at)
-            return
-        self.buckets[rank] = [at]
-        a, b = rank >> BITS, rank >> 2 * BITS
-        self.leaf[a] = self.leaf.get(a, 0) | 1 << (rank & LOW)
-        self.mid[b] = self.mid.get(b, 0) | 1 << (a & LOW)
-        self.top |= 1 << b
-
-    def pop(self) -> tuple[int, int] | None:
-        if not self.top:
-            return None
-        b = (self.top & -self.top).bit_length() - 1
-        m = self.mid[b]
-        a = b << BITS | (m & -m).bit_length() - 1
-        w = self.leaf[a]
-        rank = a << BITS | (w & -w).bit_length() - 1
-        bucket = self.buckets[rank]
-        at = heapq.heappop(bucket)
-        if not bucket:
-            self.leaf[a] = w = w & (w - 1)
-            if not w:
-                self.mid[b] = m = m & (m - 1)
-                if not m:
-                    self.top &= self.top - 1
-        return rank, at
-
-
 class Codec:
     def __init__(self, path: str, pattern: str):
         self.ranks = read_ranks(path)
@@ -89,32 +50,62 @@ class Codec:
         if piece in ranks:
             return [ranks[piece]]
         n = len(piece)
+        get = ranks.get
         end, prv = list(range(1, n + 1)), list(range(-1, n - 1))
-        now, queue = [-1] * n, RankQueue()  # now: the rank of each live pair, -1 where there is none
-        for i in range(n - 1):
-            r = ranks.get(piece[i : i + 2], -1)
-            if r >= 0:
-                now[i] = r
-                queue.push(r, i)
-        while (top := queue.pop()) is not None:
-            r, i = top
-            if now[i] != r:
+        now = [get(piece[i : i + 2], -1) for i in range(n - 1)]  # the rank of each live pair, -1 where there is none
+        now.append(-1)
+        # The queue: positions by rank (a heap, so the leftmost comes first), and bitmaps of the ranks that have any.
+        buckets: dict[int, list[int]] = {}
+        leaf: dict[int, int] = {}
+        mid: dict[int, int] = {}
+        top = 0
+        fresh = [i for i in range(n) if now[i] >= 0]
+        while True:
+            for i in fresh:
+                r = now[i]
+                bucket = buckets.get(r)
+                if bucket:
+                    heapq.heappush(bucket, i)
+                else:
+                    buckets[r] = [i]
+                    a, b = r >> BITS, r >> 2 * BITS
+                    leaf[a] = leaf.get(a, 0) | 1 << (r & LOW)
+                    mid[b] = mid.get(b, 0) | 1 << (a & LOW)
+                    top |= 1 << b
+            fresh = ()
+            if not top:
+                break
+            b = (top & -top).bit_length() - 1
+            m = mid[b]
+            a = b << BITS | (m & -m).bit_length() - 1
+            w = leaf[a]
+            r = a << BITS | (w & -w).bit_length() - 1
+            bucket = buckets[r]
+            i = heapq.heappop(bucket) if len(bucket) > 1 else bucket.pop()
+            if not bucket:
+                leaf[a] = w = w & (w - 1)
+                if not w:
+                    mid[b] = m = m & (m - 1)
+                    if not m:
+                        top &= top - 1
+            if now[i] != r:  # stale
                 continue
             j = end[i]
             k = end[i] = end[j]
             now[j] = -1
+            fresh = []
+            h = prv[i]
+            if h >= 0:
+                now[h] = get(piece[h:k], -1)
+                if now[h] >= 0:
+                    fresh.append(h)
             if k < n:
                 prv[k] = i
-                now[i] = ranks.get(piece[i : end[k]], -1)
+                now[i] = get(piece[i : end[k]], -1)
                 if now[i] >= 0:
-                    queue.push(now[i], i)
+                    fresh.append(i)
             else:
                 now[i] = -1
-            h = prv[i]
-            if h >= 0:
-                now[h] = ranks.get(piece[h:k], -1)
-                if now[h] >= 0:
-                    queue.push(now[h], h)
         out, i = [], 0
         while i < n:
             out.append(ranks[piece[i : end[i]]])
@@ -196,13 +187,21 @@ def decode_documents(encoded: DataFrame, path: str, pattern: str, id_col: str =
 
 
 def digests(df: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Encodes and decodes every text; per row: id, n_tokens, ids_sha256, decoded_sha256."""
-    done = decode_documents(encode_documents(df, path, pattern, id_col, text_col), path, pattern, id_col)
-    return done.select(id_col, "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
+    """Encodes and decodes every text in one pass; per row: id, n_tokens, ids_sha256, decoded_sha256."""
 
+    def run(batches):
+        c = codec(path, pattern)
+        for b in batches:
+            n, coded, decoded = [], [], []
+            for t in b.column(1).to_pylist():
+                ids = c.encode(t) if t else b""
+                n.append(len(ids) // 4)
+                coded.append(hashlib.sha256(ids).hexdigest())
+                decoded.append(hashlib.sha256(c.decode(ids)).hexdigest())
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(coded, pa.string()), pa.array(decoded, pa.string())], [id_col, "n_tokens", "ids_sha256", "decoded_sha256"])
 
-def digest(data: bytes) -> str:
-    return hashlib.sha256(data).hexdigest()
+    rows = df.select(F.col(id_col), F.col(text_col))
+    return rows.mapInArrow(run, f"`{id_col}` {rows.schema[id_col].dataType.simpleString()}, n_tokens long, ids_sha256 string, decoded_sha256 string")
 
 
 def query(spark, sf_dir: str) -> DataFrame:
