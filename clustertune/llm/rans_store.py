@@ -31,10 +31,10 @@ LOWEST = 1 << 31
 LANES = 1024
 STEPS = 256
 CHECKPOINT = 128
-SEGMENT_IDS = 4_000_000
+SEGMENT_IDS = 1_500_000
 PART_BYTES = 24_000_000
 END_ID = 2
-MAX_WORDS = 400_000
+MAX_WORDS = 500_000
 
 
 def scaled(counts: np.ndarray) -> np.ndarray:
@@ -67,7 +67,7 @@ def _unpack(buf: memoryview, at: int, dtype: str) -> tuple[np.ndarray, int]:
 def _encode_block(sym: np.ndarray, freq: np.ndarray, cum: np.ndarray, lanes: int) -> bytes:
     n = len(sym)
     steps = -(-n // lanes)
-    grid = np.full(steps * lanes, int(np.argmax(freq)), dtype=np.int64)
+    grid = np.full(steps * lanes, int(np.argmax(freq)), dtype=np.int32)
     grid[:n] = sym
     grid = grid.reshape(steps, lanes)
     x = np.full(lanes, LOWEST, dtype=np.uint64)
@@ -98,7 +98,7 @@ def _decode_block(body: memoryview, symbol_at: np.ndarray, freq: np.ndarray, cum
     t0, at = struct.unpack_from("<II", body, 16 + part * entry)
     x = np.frombuffer(body[16 + part * entry + 8 : 16 + (part + 1) * entry], dtype="<u8").astype(np.uint64)
     steps = -(-n // lanes)
-    out = np.empty((steps - t0, lanes), dtype=np.int64)
+    out = np.empty((steps - t0, lanes), dtype=np.int32)
     slot_mask, scale, low, shift = np.uint64((1 << PRECISION) - 1), np.uint64(PRECISION), np.uint64(LOWEST), np.uint64(32)
     for t in range(steps - t0):
         slot = x & slot_mask
@@ -114,13 +114,16 @@ def _decode_block(body: memoryview, symbol_at: np.ndarray, freq: np.ndarray, cum
 
 def encode_segment(ids: np.ndarray, lengths: np.ndarray) -> bytes:
     """One file image of the documents whose ids follow each other in ``ids``."""
-    symbols, sym = np.unique(ids, return_inverse=True)
-    f = scaled(np.bincount(sym).astype(np.float64)) if len(ids) else np.empty(0, np.int64)
+    counts = np.bincount(ids) if len(ids) else np.empty(0, np.int64)
+    symbols = np.flatnonzero(counts)
+    place = np.zeros(len(counts), dtype=np.int32)
+    place[symbols] = np.arange(len(symbols), dtype=np.int32)
+    f = scaled(counts[symbols].astype(np.float64)) if len(ids) else np.empty(0, np.int64)
     freq = f.astype(np.uint64)
     cum = np.concatenate([[0], np.cumsum(f)[:-1]]).astype(np.uint64) if len(f) else freq
     lanes = int(min(LANES, max(8, len(ids) // 512)))
     size = lanes * STEPS
-    blocks = [_encode_block(sym[i : i + size], freq, cum, lanes) for i in range(0, len(ids), size)]
+    blocks = [_encode_block(place[ids[i : i + size]], freq, cum, lanes) for i in range(0, len(ids), size)]
     head = MAGIC + struct.pack("<QII", len(ids), len(lengths), len(blocks))
     return head + _pack(symbols.astype("<u4")) + _pack(f.astype("<u4")) + _pack(lengths.astype("<u8")) + b"".join(blocks)
 
@@ -136,7 +139,7 @@ def decode_segment(data: bytes) -> tuple[np.ndarray, np.ndarray]:
     lengths, at = _unpack(buf, at, "<u8")
     freq = f.astype(np.uint64)
     cum = np.concatenate([[0], np.cumsum(f.astype(np.int64))[:-1]]).astype(np.uint64) if len(f) else freq
-    symbol_at = np.repeat(np.arange(len(f)), f)
+    symbol_at = np.repeat(np.arange(len(f), dtype=np.int32), f)
     out = []
     for _ in range(n_blocks):
         size, crc = struct.unpack_from("<II", buf, at)
@@ -152,7 +155,11 @@ def decode_segment(data: bytes) -> tuple[np.ndarray, np.ndarray]:
 
 
 class WordIds(dict):
-    """Stretch between spaces -> its ids as bytes. The tokenizer drops white space and nothing in it reaches across."""
+    """Stretch between spaces -> its ids as bytes. The tokenizer drops white space and nothing in it reaches across.
+
+    New stretches are tokenized many at a time, parted by a special token that the tokenizer takes out of the
+    text before anything else; stretches that hold special tokens themselves are tokenized one by one.
+    """
 
     def __init__(self, path: str):
         super().__init__()
@@ -164,24 +171,49 @@ class WordIds(dict):
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.no_padding()
         self.tokenizer.no_truncation()
-        self.dtype = "<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4"
-        self.passing: dict[str, bytes] = {}
-
-    def learn(self, words: list[list[str]]) -> None:
-        new = list({w for ws in words for w in ws if w not in self})
-        if len(self) + len(new) > MAX_WORDS:
-            self.clear()
-            new = list({w for ws in words for w in ws})
-        for at in range(0, len(new), 20_000):
-            part = new[at : at + 20_000]
-            for w, e in zip(part, self.tokenizer.encode_batch(part, add_special_tokens=False)):
-                self[w] = np.array(e.ids, dtype=self.dtype).tobytes()
-
-    def encode(self, texts: list[str], end: int) -> list[np.ndarray]:
-        words = [t.split(" ") if t else [] for t in texts]
-        self.learn(words)
+        self.dtype = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
+        added = self.tokenizer.get_added_tokens_decoder()
+        self.specials = [t.content for t in added.values()]
+        self.mark = next(((t.content, i) for i, t in added.items() if t.special and not (t.normalized or t.lstrip or t.rstrip or t.single_word)), None)
+
+        self.stops = self.learned([",", "."])
+
+    def _ids(self, texts: list[str]) -> list[list[int]]:
+        return [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def learned(self, words: list[str]) -> dict[str, bytes]:
+        out: dict[str, bytes] = {}
+        plain = [w for w in words if "<" not in w or not any(x in w for x in self.specials)] if self.mark and all("<" in x for x in self.specials) else []
+        for lo in range(0, len(plain), 2000):
+            part = plain[lo : lo + 2000]
+            ids = np.array(self._ids([self.mark[0].join(part)])[0], dtype=self.dtype)
+            raw, size = ids.tobytes(), self.dtype.itemsize
+            at = np.flatnonzero(ids == self.mark[1]).tolist()
+            if len(at) != len(part) - 1:
+                raise ValueError("the special token does not part the words")
+            for w, i, j in zip(part, [-1, *at], [*at, len(ids)]):
+                out[w] = raw[(i + 1) * size : j * size]
+        rest = [w for w in words if w not in out]
+        for w, ids in zip(rest, self._ids(rest)):
+            out[w] = np.array(ids, dtype=self.dtype).tobytes()
+        return out
+
+    def encode(self, texts: list[str], end: int) -> list[bytes]:
+        """Each text's ids and ``end``, packed."""
+        words = [t.replace("\n", " ").split(" ") if t else [] for t in texts]
+        missing = set().union(*words) - self.keys()
+        # A full stop or comma after a letter is a token of its own: the word before it is looked up alone.
+        closed = [w for w in missing if w and w[-1] in self.stops and w[-2:-1].isalpha()]
+        new = self.learned(list((missing.difference(closed) | {w[:-1] for w in closed}) - self.keys()))
+        self.update(new)
+        for w in closed:
+            new[w] = self[w] = self[w[:-1]] + self.stops[w[-1]]
         stop = np.array([end], dtype=self.dtype).tobytes()
-        return [np.frombuffer(b"".join(map(self.__getitem__, w)) + stop, dtype=self.dtype) for w in words]
+        out = [b"".join(map(self.__getitem__, w)) + stop for w in words]
+        if len(self) > MAX_WORDS:
+            for w in new:
+                del self[w]
+        return out
 
 
 _WORDS: dict[str, WordIds] = {}
@@ -205,7 +237,7 @@ def segments(df: DataFrame, path: str, end: int = END_ID, id_col: str = "doc_id"
         docs, held, lengths, size, seg, part = [], [], [], 0, 0, -1
 
         def flush():
-            ids = np.concatenate(held).astype("<u4")
+            ids = np.frombuffer(b"".join(held), dtype=known.dtype)
             return pa.RecordBatch.from_arrays(
                 [pa.array([part], pa.int32()), pa.array([seg], pa.int32()), pa.array([len(docs)], pa.int64()), pa.array([len(ids)], pa.int64()), pa.array([docs], pa.list_(pa.int64())), pa.array([encode_segment(ids, np.array(lengths, dtype=np.int64))], pa.binary())],
                 ["part", "seg", "n_docs", "n_ids", "doc_ids", "payload"],
@@ -218,8 +250,8 @@ def segments(df: DataFrame, path: str, end: int = END_ID, id_col: str = "doc_id"
                 for d, ids in zip(c.column(0).to_pylist(), known.encode(c.column(1).to_pylist(), end)):
                     docs.append(d)
                     held.append(ids)
-                    lengths.append(len(ids))
-                    size += len(ids)
+                    lengths.append(len(ids) // known.dtype.itemsize)
+                    size += lengths[-1]
                     if size >= SEGMENT_IDS:
                         yield flush()
                         docs, held, lengths, size, seg = [], [], [], 0, seg + 1
