@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from clustertune.llm import byte_bpe, decontaminate, ngram_join, pseudonyms, quality_rules, rans_store, sentence_spans, shuffle, token_counts
+from clustertune.llm import byte_bpe, decontaminate, ngram_join, pseudonyms, quality_rules, rans_store, repeats, sentence_spans, shuffle, token_counts
 
 QUERIES = {
     "op1_rans_tokens": rans_store.query,
@@ -11,6 +11,7 @@ QUERIES = {
     "op4_sentence_spans": sentence_spans.query,
     "op5_ngram_join": ngram_join.query,
     "op6_byte_bpe": byte_bpe.query,
+    "op7_repeats": repeats.query,
     "op8_decontamination": decontaminate.query,
     "op9_quality_rules": quality_rules.query,
     "op10_pseudonyms": pseudonyms.query,
