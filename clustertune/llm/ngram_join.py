@@ -6,9 +6,10 @@ summed per pair and compared with the threshold. Nothing is approximate: every p
 threshold shares an n-gram of both prefixes.
 
 1. Texts with equal n-gram sets form a class; only one text of a class goes on.
-2. Classes whose hash prefix meets no other class's prefix cannot link and leave. (n-grams that several
-   classes of one batch share are sent on once, so a very frequent one costs one row per batch.)
-3. For the classes left, frequent n-grams are counted and moved to the end of the order; the new prefixes make
+2. Sets that link share several n-grams of their (slightly lengthened) hash prefixes. Classes that share
+   fewer with all others together leave. (n-grams that several classes of one batch share are sent on once,
+   so a very frequent one costs one row per batch.)
+3. For the classes left, the n-grams found frequent in step 2 move to the end of the order; the new prefixes make
    buckets, and buckets with the same members are kept once.
 4. Rounds: in each bucket that still holds several components, a few members outside its largest component are
    compared with all members of other components. The number of such pivots grows by a factor a round. A
@@ -37,7 +38,6 @@ SIMILAR = (80, 100)  # intersection * 100 >= 80 * union
 FRAGMENTS = 8  # of a set when partial overlaps are counted
 HEAVY = 100_000  # n-grams moved to the end of the order; their number is a matter of speed, not of results
 HEAVY_FROM = 8
-COUNTED = np.uint64(int(0.4 * 2**64))  # frequent n-grams are looked for below this hash
 PART_HASHES = 1_000_000
 
 
@@ -78,8 +78,19 @@ def classes(texts: DataFrame, words: int, salt: int) -> DataFrame:
     return texts.mapInArrow(run, f"_id {texts.schema['_id'].dataType.simpleString()}, _k long, _n long, _g long, _g2 long")
 
 
+def spare(n: int) -> int:
+    """By how much prefixes are longer here than they need be, so that a link shares more of them."""
+    return n // 12
+
+
+def least_shared(n: int) -> int:
+    """n-grams of its longer prefix that a set of ``n`` shares with any set it links with."""
+    return spare(required(n)) + 1
+
+
 def _meeting(texts: DataFrame, words: int, salt: int, fragments: int) -> DataFrame:
-    """``_g`` of the classes whose prefix meets another class's prefix."""
+    """By rows of ``_g, _h, _c``: how many n-grams ``_c`` of a class's longer prefix another class has in its own,
+    and (``_g`` null) how many classes hold n-gram ``_h`` there, from ``HEAVY_FROM`` on."""
 
     def cut(batches):
         s = _shingler(words, salt)
@@ -87,51 +98,54 @@ def _meeting(texts: DataFrame, words: int, salt: int, fragments: int) -> DataFra
             sets = {digest(x)[0]: x for x in s.sets(b.column(2).to_pylist()) if len(x)}
             if not sets:
                 continue
-            parts = [x[: prefix_length(len(x))] for x in sets.values()]
+            parts = [x[: prefix_length(len(x)) + spare(len(x))] for x in sets.values()]
             h = np.concatenate(parts)
             g = np.repeat(np.array(list(sets), dtype=np.int64), [len(p) for p in parts])
             order = np.argsort(h, kind="stable")
             h, g = h[order], g[order]
-            new = np.concatenate([[True], h[1:] != h[:-1]])
-            single = new & np.concatenate([new[1:], [True]])
-            met = np.unique(g[~single])
-            h, g = h[new], g[new]
+            starts = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
+            size = np.diff(np.append(starts, len(h)))
+            met, times = np.unique(g[np.repeat(size > 1, size)], return_counts=True)
+            h, g = h[starts], g[starts]
+            known = (size > 1).astype(np.uint8)  # shared in this batch and counted here
             frag = (h // np.uint64((1 << 64) // fragments + 1)).astype(np.int64)
             cuts = np.searchsorted(frag, np.arange(fragments + 1))
-            rows = [(f, h[cuts[f] : cuts[f + 1]].tobytes(), g[cuts[f] : cuts[f + 1]].tobytes()) for f in range(fragments) if cuts[f] < cuts[f + 1]]
+            size = size.astype(np.uint32)
+            rows = [(f, h[i:j].tobytes(), g[i:j].tobytes(), known[i:j].tobytes(), size[i:j].tobytes()) for f, i, j in zip(range(fragments), cuts, cuts[1:]) if i < j]
             if len(met):
-                rows.append((-1 - at % fragments, b"", met.tobytes()))
-            f, hs, gs = zip(*rows)
-            yield pa.RecordBatch.from_arrays([pa.array(f, pa.int32()), pa.array(hs, pa.binary()), pa.array(gs, pa.binary())], ["_f", "_hs", "_gs"])
+                rows.append((-1 - at % fragments, b"", met.tobytes(), b"", times.astype(np.uint32).tobytes()))
+            columns = list(zip(*rows))
+            yield pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int32())] + [pa.array(c, pa.binary()) for c in columns[1:]], ["_f", "_hs", "_gs", "_ks", "_zs"])
 
     def meet(table: pa.Table) -> pa.Table:
-        g = np.frombuffer(b"".join(table.column("_gs").to_pylist()), dtype=np.int64)
+        read = lambda name, kind: np.frombuffer(b"".join(table.column(name).to_pylist()), dtype=kind)
+        g, z = read("_gs", np.int64), read("_zs", np.uint32).astype(np.int64)
+        heavy, many = np.empty(0, np.int64), np.empty(0, np.int64)
         if table.column("_f")[0].as_py() >= 0:
-            h = np.frombuffer(b"".join(table.column("_hs").to_pylist()), dtype=np.uint64)
+            h, known = read("_hs", np.uint64), read("_ks", np.uint8)
             order = np.argsort(h, kind="stable")
-            h, g = h[order], g[order]
+            h, g, z, known = h[order], g[order], z[order], known[order]
             starts = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
-            several = np.minimum.reduceat(g, starts) != np.maximum.reduceat(g, starts)
-            g = g[np.repeat(several, np.diff(np.append(starts, len(h))))]
-        return pa.table({"_g": pa.array(np.unique(g), pa.int64())})
-
-    blobs = texts.mapInArrow(cut, "_f int, _hs binary, _gs binary")
-    return blobs.groupBy("_f").applyInArrow(meet, "_g long").distinct()
-
-
-def _frequent(left: DataFrame, words: int, salt: int) -> np.ndarray:
-    """The most frequent n-grams of the classes left, by frequency; ``HEAVY`` at most."""
-
-    def count(batches):
-        s = _shingler(words, salt)
-        for b in _by_thousand(batches):
-            sets = s.sets(b.column(2).to_pylist())
-            low = [x[: np.searchsorted(x, COUNTED)] for x in sets]
-            h, n = np.unique(np.concatenate(low), return_counts=True) if low else (np.empty(0, np.uint64), np.empty(0, np.int64))
-            yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64), pa.int64()), pa.array(n, pa.int64())], ["_h", "_c"])
-
-    counts = left.mapInArrow(count, "_h long, _c long").groupBy("_h").agg(F.sum("_c").alias("_c")).where(F.col("_c") >= HEAVY_FROM)
-    top = counts.orderBy(F.desc("_c"), "_h").limit(HEAVY).toPandas()  # HEAVY rows at most
+            total = np.add.reduceat(z, starts)
+            often = total >= HEAVY_FROM
+            heavy, many = h[starts[often]].view(np.int64), total[often]
+            several = (np.minimum.reduceat(g, starts) != np.maximum.reduceat(g, starts)) | (np.maximum.reduceat(known, starts) > 0)
+            new = np.repeat(several, np.diff(np.append(starts, len(h)))) & (known == 0)
+            g, z = np.unique(g[new], return_counts=True)
+        nothing = [None] * len(heavy)
+        return pa.table({
+            "_g": pa.concat_arrays([pa.array(g, pa.int64()), pa.array(nothing, pa.int64())]),
+            "_h": pa.concat_arrays([pa.array([None] * len(g), pa.int64()), pa.array(heavy, pa.int64())]),
+            "_c": pa.array(np.concatenate([z, many]), pa.int64()),
+        })
+
+    blobs = texts.mapInArrow(cut, "_f int, _hs binary, _gs binary, _ks binary, _zs binary")
+    return blobs.groupBy("_f").applyInArrow(meet, "_g long, _h long, _c long")
+
+
+def _frequent(met: DataFrame) -> np.ndarray:
+    """The most frequent n-grams, by frequency; ``HEAVY`` at most."""
+    top = met.where("_g is null").groupBy("_h").agg(F.sum("_c").alias("_c")).orderBy(F.desc("_c"), "_h").limit(HEAVY).toPandas()  # HEAVY rows at most
     top = top.sort_values(["_c", "_h"], kind="stable")
     return top["_h"].to_numpy(dtype=np.int64).view(np.uint64)
 
@@ -246,10 +260,12 @@ def similar_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
         salt += 1
     total = rows.agg(F.coalesce(F.sum("_n"), F.lit(0)).alias("n")).first()["n"]
     met = saved(_meeting(texts, words, salt, int(total // (5 * PART_HASHES)) + 8), "met")
-    sizes = saved(sets.join(met, "_g").select("_g", "_k", "_n"), "sizes")
+    shared = met.where("_g is not null").groupBy("_g").agg(F.sum("_c").alias("_c"))
+    few = F.floor(F.ceil(F.col("_n") * SIMILAR[0] / SIMILAR[1]) / 12) + 1  # least_shared(_n)
+    sizes = saved(sets.join(shared, "_g").where(F.col("_c") >= few).select("_g", "_k", "_n"), "sizes")
     one = texts.join(sizes.select("_k", F.col("_g").alias("_own")), "_k").select("_own", "_k", "_t")
     left = saved(one.dropDuplicates(["_own"]).select(F.col("_own").alias("_id"), "_k", "_t"), "left")
-    members = _buckets(left, _frequent(left, words, salt), words, salt)
+    members = _buckets(left, _frequent(met), words, salt)
     members = saved(members.join(sizes.select("_g", "_n"), "_g").withColumn("_done", F.lit(False)), "members")
     wanted = members.select(F.col("_g").alias("_id")).distinct()
     segments = saved(_segments(left.join(wanted, "_id", "left_semi").select("_id", "_k", "_t"), words, salt), "segments")

@@ -103,8 +103,9 @@ def verdict(failed: Column, policy: Policy) -> Column:
 def apply_policy(df: DataFrame, policy: Policy = POLICIES[CURRENT], text_col: str = "text") -> DataFrame:
     """The rows of ``df`` that the policy keeps, with exactly the columns of ``df``."""
     tagged = df.select(F.struct(*[F.col(f"`{c}`") for c in df.columns]).alias("_row"), F.col(text_col).alias("_text"))
-    judged = ledger(tagged, "_row", "_text")
-    return judged.where(verdict(F.col("failed"), policy)).select("_row.*")
+    # The row number keeps the optimizer from moving the filter, and with it the measurements, below the projections.
+    judged = ledger(tagged, "_row", "_text").withColumn("_at", F.monotonically_increasing_id())
+    return judged.where(verdict(F.col("failed"), policy) & (F.col("_at") >= 0)).select("_row.*")
 
 
 def ablation(led: DataFrame, policy: Policy) -> DataFrame:

@@ -34,7 +34,8 @@ CHECKPOINT = 128
 SEGMENT_IDS = 1_500_000
 PART_BYTES = 24_000_000
 END_ID = 2
-MAX_WORDS = 500_000
+MAX_WORDS = 900_000
+MARKS = "\u00a7\u00b6\u00a4\u00a6\u00ac"  # candidates to part words by
 
 
 def scaled(counts: np.ndarray) -> np.ndarray:
@@ -157,8 +158,8 @@ def decode_segment(data: bytes) -> tuple[np.ndarray, np.ndarray]:
 class WordIds(dict):
     """Stretch between spaces -> its ids as bytes. The tokenizer drops white space and nothing in it reaches across.
 
-    New stretches are tokenized many at a time, parted by a special token that the tokenizer takes out of the
-    text before anything else; stretches that hold special tokens themselves are tokenized one by one.
+    New stretches are tokenized many at a time, parted by a character that none of them holds and that is one
+    token; stretches with special tokens, or for which there is no such character, are tokenized one by one.
     """
 
     def __init__(self, path: str):
@@ -174,7 +175,8 @@ class WordIds(dict):
         self.dtype = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
         added = self.tokenizer.get_added_tokens_decoder()
         self.specials = [t.content for t in added.values()]
-        self.mark = next(((t.content, i) for i, t in added.items() if t.special and not (t.normalized or t.lstrip or t.rstrip or t.single_word)), None)
+        marks = [(f" {c} ", self._ids([f"a {c} a"])[0]) for c in MARKS]
+        self.marks = [(m, ids[1]) for m, ids in marks if len(ids) == 3]
 
         self.stops = self.learned([",", "."])
 
@@ -183,14 +185,18 @@ class WordIds(dict):
 
     def learned(self, words: list[str]) -> dict[str, bytes]:
         out: dict[str, bytes] = {}
-        plain = [w for w in words if "<" not in w or not any(x in w for x in self.specials)] if self.mark and all("<" in x for x in self.specials) else []
+        plain = [w for w in words if "<" not in w or not any(x in w for x in self.specials)] if all("<" in x for x in self.specials) else []
         for lo in range(0, len(plain), 2000):
             part = plain[lo : lo + 2000]
-            ids = np.array(self._ids([self.mark[0].join(part)])[0], dtype=self.dtype)
-            raw, size = ids.tobytes(), self.dtype.itemsize
-            at = np.flatnonzero(ids == self.mark[1]).tolist()
+            whole = "".join(part)
+            mark = next((m for m in self.marks if m[0][1] not in whole), None)
+            if mark is None:
+                continue
+            ids = np.array(self._ids([mark[0].join(part)])[0], dtype=self.dtype)
+            at = np.flatnonzero(ids == mark[1]).tolist()
             if len(at) != len(part) - 1:
-                raise ValueError("the special token does not part the words")
+                continue
+            raw, size = ids.tobytes(), self.dtype.itemsize
             for w, i, j in zip(part, [-1, *at], [*at, len(ids)]):
                 out[w] = raw[(i + 1) * size : j * size]
         rest = [w for w in words if w not in out]
@@ -203,7 +209,7 @@ class WordIds(dict):
         words = [t.replace("\n", " ").split(" ") if t else [] for t in texts]
         missing = set().union(*words) - self.keys()
         # A full stop or comma after a letter is a token of its own: the word before it is looked up alone.
-        closed = [w for w in missing if w and w[-1] in self.stops and w[-2:-1].isalpha()]
+        closed = [w for w in missing if w and w[-1] in self.stops and w[-2:-1].isalpha() and w[-2] != "\u0130"]  # that letter gains a mark when lowered
         new = self.learned(list((missing.difference(closed) | {w[:-1] for w in closed}) - self.keys()))
         self.update(new)
         for w in closed:

@@ -9,8 +9,7 @@ import numpy as np
 WORDS = 5
 GROUP_BYTES = 2_000_000
 _BASE = np.uint64(0x9E3779B97F4A7C15)
-_UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
-_FOLD = str.maketrans(_UPPER, _LOWER)
+_FOLD = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -46,7 +45,7 @@ class Shingler:
         held: list[bytes] = []
         size = 0
         for t in texts:
-            b = (t or "").translate(_FOLD).encode("utf-8", "surrogatepass")
+            b = (t or "").encode("utf-8", "surrogatepass").translate(_FOLD)
             if size + len(b) > GROUP_BYTES and held:
                 out += self._group(held)
                 held, size = [], 0
@@ -74,7 +73,8 @@ class Shingler:
         for b in last.tolist():
             n = b - a
             if n >= self.words:
-                out.append(np.unique(run[a : b - self.words + 1]))
+                own = np.sort(run[a : b - self.words + 1])
+                out.append(own[np.concatenate([[True], own[1:] != own[:-1]])])
             elif n:
                 whole = np.zeros(1, dtype=np.uint64)
                 for x in h[a:b]:
