@@ -23,7 +23,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-MAX_PIECES = 600_000
+MAX_PIECES = 300_000
 BITS = 6
 LOW = (1 << BITS) - 1
 

@@ -11,10 +11,11 @@ threshold shares an n-gram of both prefixes.
    so a very frequent one costs one row per batch.)
 3. For the classes left, the n-grams found frequent in step 2 move to the end of the order; the new prefixes make
    buckets, and buckets with the same members are kept once.
-4. Rounds: in each bucket that still holds several components, a few members outside its largest component are
-   compared with all members of other components. The number of such pivots grows by a factor a round. A
-   bucket ends when every member outside its largest component has been a pivot or has joined it. A large
-   group of near copies thus costs about one comparison a member, not one for each pair.
+4. Rounds: each bucket's members are compared with the bucket's hub, the member that is in most buckets (of a
+   text and its copies, the text); then, in buckets that still hold several components, those outside the
+   largest one with a few more hubs. What is left outside is compared with all members of other components
+   whose distance from the hub doesn't rule it out by the triangle inequality. A large group of near copies
+   thus costs about one comparison a member, not one for each pair, and no link between components is lost.
 5. Components of the links, by repeated star contraction.
 
 Defined results: null, empty or wordless texts have no n-grams and stand alone; fewer words than ``n`` make one
@@ -38,7 +39,8 @@ SIMILAR = (80, 100)  # intersection * 100 >= 80 * union
 FRAGMENTS = 8  # of a set when partial overlaps are counted
 HEAVY = 100_000  # n-grams moved to the end of the order; their number is a matter of speed, not of results
 HEAVY_FROM = 8
-PART_HASHES = 1_000_000
+HUBS = (1, 2, 4, 16, 0)
+PART_HASHES = 300_000
 
 
 def required(n: int) -> int:
@@ -203,15 +205,17 @@ def _segments(left: DataFrame, words: int, salt: int) -> DataFrame:
     return left.mapInArrow(cut, "_g long, _f int, _x array<long>")
 
 
-def links(pairs: DataFrame, segments: DataFrame, sizes: DataFrame) -> DataFrame:
-    """The pairs ``_a, _c`` that reach the threshold: partial overlaps by fragment, summed per pair."""
-    one = segments.select(F.col("_g").alias("_a"), "_f", F.col("_x").alias("_xa"))
+def compared(pairs: DataFrame, segments: DataFrame, sizes: DataFrame) -> DataFrame:
+    """The pairs ``_a, _c`` with their distance ``_d`` (1 - similarity) and whether they link, ``_ok``: partial
+    overlaps by fragment, summed per pair."""
+    one = segments.select(F.col("_g").alias("_a"), F.col("_f").alias("_fc"), F.col("_x").alias("_xa"))
     two = segments.select(F.col("_g").alias("_c"), F.col("_f").alias("_fc"), F.col("_x").alias("_xc"))
-    part = pairs.join(one, "_a").withColumnRenamed("_f", "_fc").join(two, ["_c", "_fc"])
-    total = part.groupBy("_a", "_c").agg(F.sum(F.size(F.array_intersect("_xa", "_xc"))).alias("_o"))
+    part = pairs.join(one, "_a").join(two, ["_c", "_fc"], "left")
+    total = part.groupBy("_a", "_c").agg(F.sum(F.coalesce(F.size(F.array_intersect("_xa", "_xc")), F.lit(0))).alias("_o"))
     n = sizes.select("_g", "_n")
     total = total.join(n.select(F.col("_g").alias("_a"), F.col("_n").alias("_na")), "_a").join(n.select(F.col("_g").alias("_c"), F.col("_n").alias("_nc")), "_c")
-    return total.where(SIMILAR[1] * F.col("_o") >= SIMILAR[0] * (F.col("_na") + F.col("_nc") - F.col("_o"))).select("_a", "_c")
+    union = F.col("_na") + F.col("_nc") - F.col("_o")
+    return total.select("_a", "_c", (1 - F.col("_o") / union).alias("_d"), (SIMILAR[1] * F.col("_o") >= SIMILAR[0] * union).alias("_ok"))
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -232,20 +236,35 @@ def components(edges: DataFrame) -> DataFrame:
             return e.select(F.col("_a").alias("_g"), F.col("_c").alias("_l"))
 
 
-def _pairs(members: DataFrame, state: DataFrame, pivots: int) -> tuple[DataFrame, DataFrame]:
-    """Pairs to compare now, and the members ``_b, _g`` that have been pivots with them."""
+def _open(members: DataFrame, state: DataFrame) -> DataFrame:
+    """Members of the buckets that hold several components, with their component ``_l`` and the bucket's largest ``_big``."""
     m = members.join(state, "_g", "left").withColumn("_l", F.coalesce("_l", "_g"))
     per = m.groupBy("_b", "_l").agg(F.count(F.lit(1)).alias("_z"))
-    top = per.groupBy("_b").agg(F.max(F.struct("_z", "_l")).alias("_t"), F.count(F.lit(1)).alias("_k")).where("_k > 1").select("_b", F.col("_t._l").alias("_big"))
-    m = m.join(top, "_b")
-    minor = m.where((F.col("_l") != F.col("_big")) & ~F.col("_done"))
-    chosen = minor.groupBy("_b").agg(F.array_sort(F.collect_set("_g")).alias("_s")) if pivots == 0 else minor.groupBy("_b").agg(F.expr(f"slice(array_sort(collect_set(_g)), 1, {pivots})").alias("_s"))
-    chosen = chosen.select("_b", F.explode("_s").alias("_p"))
-    lab = m.select("_b", F.col("_g").alias("_p"), F.col("_l").alias("_pl"), F.col("_n").alias("_pn"))
-    chosen = chosen.join(lab, ["_b", "_p"])
-    pairs = m.join(chosen, "_b").where((F.col("_l") != F.col("_pl")) & (SIMILAR[1] * F.least("_n", "_pn") >= SIMILAR[0] * F.greatest("_n", "_pn")))
-    pairs = pairs.select(F.least("_g", "_p").alias("_a"), F.greatest("_g", "_p").alias("_c")).distinct()
-    return pairs, chosen.select("_b", F.col("_p").alias("_g"))
+    top = per.groupBy("_b").agg(F.max_by("_l", F.struct("_z", "_l")).alias("_big"), F.count(F.lit(1)).alias("_k")).where("_k > 1").select("_b", "_big")
+    return m.join(top, "_b")
+
+
+def _near_size(n, other):
+    return SIMILAR[1] * F.least(n, other) >= SIMILAR[0] * F.greatest(n, other)
+
+
+def _with_hubs(opened: DataFrame, hubs: int) -> DataFrame:
+    """Pairs of each member outside its bucket's largest component (all members at first) and the ``hubs`` members
+    that are in most buckets: copies of one text differ from each other but agree with the text they were made from."""
+    best = opened.groupBy("_b").agg(F.expr(f"slice(array_sort(collect_list(struct(-_w as w, _g as g, _l as l, _n as n))), 1, {hubs})").alias("_s")) if hubs > 1 else opened.groupBy("_b").agg(F.array(F.min(F.struct((-F.col("_w")).alias("w"), F.col("_g").alias("g"), F.col("_l").alias("l"), F.col("_n").alias("n")))).alias("_s"))
+    pairs = opened.where((F.col("_l") != F.col("_big")) | F.lit(hubs == 1)).join(best, "_b").select("_b", "_g", "_l", "_n", F.explode("_s").alias("h"))
+    pairs = pairs.where((F.col("_l") != F.col("h.l")) & _near_size(F.col("_n"), F.col("h.n")))
+    return pairs.select(F.least("_g", F.col("h.g")).alias("_a"), F.greatest("_g", F.col("h.g")).alias("_c")).distinct()
+
+
+def _all_left(opened: DataFrame, hub_distance: DataFrame) -> DataFrame:
+    """Pairs of each member outside its bucket's largest component and every member of another component whose
+    distance from the bucket's hub does not rule the pair out (similarity distance is a metric)."""
+    m = opened.join(hub_distance, ["_b", "_g"], "left")
+    u = m.where(F.col("_l") != F.col("_big")).select("_b", F.col("_g").alias("_u"), F.col("_l").alias("_ul"), F.col("_n").alias("_un"), F.col("_hd").alias("_uh"))
+    gap = F.coalesce(F.abs(F.col("_hd") - F.col("_uh")), F.lit(0.0))
+    pairs = m.join(u, "_b").where((F.col("_l") != F.col("_ul")) & _near_size(F.col("_n"), F.col("_un")) & (gap <= 1 - SIMILAR[0] / SIMILAR[1] + 1e-9))
+    return pairs.select(F.least("_g", "_u").alias("_a"), F.greatest("_g", "_u").alias("_c")).distinct()
 
 
 def similar_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5) -> DataFrame:
@@ -259,29 +278,37 @@ def similar_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
             break
         salt += 1
     total = rows.agg(F.coalesce(F.sum("_n"), F.lit(0)).alias("n")).first()["n"]
-    met = saved(_meeting(texts, words, salt, int(total // (5 * PART_HASHES)) + 8), "met")
+    met = saved(_meeting(texts, words, salt, int(total // (4 * PART_HASHES)) + 8), "met")
     shared = met.where("_g is not null").groupBy("_g").agg(F.sum("_c").alias("_c"))
     few = F.floor(F.ceil(F.col("_n") * SIMILAR[0] / SIMILAR[1]) / 12) + 1  # least_shared(_n)
     sizes = saved(sets.join(shared, "_g").where(F.col("_c") >= few).select("_g", "_k", "_n"), "sizes")
     one = texts.join(sizes.select("_k", F.col("_g").alias("_own")), "_k").select("_own", "_k", "_t")
     left = saved(one.dropDuplicates(["_own"]).select(F.col("_own").alias("_id"), "_k", "_t"), "left")
     members = _buckets(left, _frequent(met), words, salt)
-    members = saved(members.join(sizes.select("_g", "_n"), "_g").withColumn("_done", F.lit(False)), "members")
+    weight = members.groupBy("_g").agg(F.count(F.lit(1)).alias("_w"))
+    members = saved(members.join(sizes.select("_g", "_n"), "_g").join(weight, "_g"), "members")
     wanted = members.select(F.col("_g").alias("_id")).distinct()
     segments = saved(_segments(left.join(wanted, "_id", "left_semi").select("_id", "_k", "_t"), words, salt), "segments")
     state = df.sparkSession.createDataFrame([], "_g long, _l long")
-    edges, pivots = None, 1
-    while True:
-        pairs, chosen = _pairs(members, state, pivots)
-        pairs, chosen = saved(pairs, "pairs"), saved(chosen, "chosen")
-        if chosen.isEmpty():
-            break
-        new = saved(links(pairs, segments, sizes), "links")
-        edges = new if edges is None else edges.unionByName(new)
-        state = components(edges)
-        members = members.join(chosen.withColumn("_now", F.lit(True)), ["_b", "_g"], "left").select("_b", "_g", "_n", (F.col("_done") | F.coalesce("_now", F.lit(False))).alias("_done"))
-        members = saved(members, "members")
-        pivots *= 8
+    tried = hub_distance = None
+    for hubs in HUBS:  # the last, 0, compares whatever is left
+        opened = _open(members, state)
+        pairs = _all_left(opened, hub_distance) if hubs == 0 else _with_hubs(opened, hubs)
+        if tried is not None:
+            pairs = pairs.join(tried.select("_a", "_c"), ["_a", "_c"], "left_anti")
+        pairs = saved(pairs, "pairs")
+        if pairs.isEmpty():
+            if hubs == 0:
+                break
+            continue
+        new = saved(compared(pairs, segments, sizes), "compared")
+        tried = new if tried is None else tried.unionByName(new)
+        if hub_distance is None:
+            hub = members.groupBy("_b").agg(F.min(F.struct((-F.col("_w")).alias("w"), F.col("_g").alias("g"))).alias("_h")).select("_b", F.col("_h.g").alias("_h"))
+            ends = members.select("_b", "_g").join(hub, "_b").withColumns({"_a": F.least("_g", "_h"), "_c": F.greatest("_g", "_h")})
+            hub_distance = saved(ends.join(new, ["_a", "_c"], "left").select("_b", "_g", F.when(F.col("_g") == F.col("_h"), 0.0).otherwise(F.col("_d")).alias("_hd")), "hubs")
+        if not new.where("_ok").isEmpty():
+            state = components(tried.where("_ok").select("_a", "_c"))
     labelled = rows.join(state, "_g", "left").withColumn("_l", F.coalesce("_l", "_g"))
     ids = labelled.where("_n > 0").groupBy("_l").agg(F.min("_id").alias("_least"))
     same = rows.where("_n > 0").groupBy("_g").agg(F.min("_id").alias("_same"))
