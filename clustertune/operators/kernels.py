@@ -83,10 +83,10 @@ def filtered(x, prev_id, prev_d, dcc, centers, start="closest", order="static",
         alive = np.ones(n, bool)
         for r in range(k):
             j = ranked[:, r]
-            alive &= low[rows, j] - slack[rows, j] <= dist
+            alive &= link[rows, j] - prev_d - slack[rows, j] <= dist  # grows along the order; the two-sided bound doesn't
             if not alive.any():
                 break
-            at = np.flatnonzero(alive & open_[rows, j])
+            at = np.flatnonzero(alive & open_[rows, j] & (low[rows, j] - slack[rows, j] <= dist))
             if len(at):
                 measure(at, j[at])
     return best, dist, evals, bound
