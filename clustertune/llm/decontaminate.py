@@ -101,15 +101,16 @@ def _literal_hits(base: DataFrame, hashes: dict[int, list[int]]) -> DataFrame:
 
 
 def _joined_hits(base: DataFrame, grams: DataFrame, lengths: list[int]) -> DataFrame:
-    """For a benchmark of any size: window hashes are exploded and joined, so nothing grows on the driver."""
-    w, parts = F.col("_w"), []
-    for length in lengths:
-        parts.append(F.when(F.size(w) >= length, _windows(w, length)))
-    known = grams.select(F.col("h").alias("_kh"), F.col("len").alias("_kl")).distinct()
-    rows = base.select("_rid", "_id", "_w", F.explode(F.concat(*[F.coalesce(p, F.expr("filter(array(named_struct('i', 0, 'len', 0, 'h', 0L)), x -> false)")) for p in parts])).alias("x"))
-    keyed = rows.select("_rid", F.col("x.i").alias("_i"), F.col("x.len").alias("_len"), F.col("x.h").alias("_h"), F.array_join(F.slice("_w", F.col("x.i") + 1, F.col("x.len")), " ").alias("_key"))
-    hits = keyed.join(known, (F.col("_h") == F.col("_kh")) & (F.col("_len") == F.col("_kl")), "left_semi")
-    return base.select("_rid", "_id", F.size("_w").alias("_n")).join(hits, "_rid", "left")
+    """For a benchmark of any size: windows are exploded and joined by hash, so nothing grows on the driver. Each
+    document also sends a row without a window; rows that meet no benchmark hash end at the join."""
+    w = F.col("_w")
+    none = F.array(F.struct(F.lit(-1).alias("i"), F.lit(0).alias("len"), F.lit(0).cast("long").alias("h")))
+    parts = [F.coalesce(F.when(F.size(w) >= n, _windows(w, n)), none) for n in lengths]
+    rows = base.select("_rid", "_id", F.size(w).alias("_n"), F.explode(F.transform(F.array_distinct(F.concat(none, *parts)), lambda x: F.struct(
+        x["i"].alias("i"), x["len"].alias("len"), x["h"].alias("h"), F.when(x["i"] >= 0, F.array_join(F.slice(w, x["i"] + 1, x["len"]), " ")).alias("key"), F.size(w).alias("unused")))).alias("x"))
+    rows = rows.select("_rid", "_id", "_n", F.col("x.i").alias("_i"), F.col("x.len").alias("_len"), F.col("x.h").alias("_h"), F.col("x.key").alias("_key"))
+    known = grams.select(F.col("h").alias("_h"), F.col("len").alias("_len")).distinct().withColumn("_known", F.lit(True))
+    return rows.join(known, ["_h", "_len"], "left").where("_known OR _i = -1").drop("_known")
 
 
 def clean_documents(docs: DataFrame, bench: DataFrame, text_col: str = "text") -> DataFrame:

@@ -13,9 +13,10 @@ threshold shares an n-gram of both prefixes.
    buckets, and buckets with the same members are kept once.
 4. Rounds: each bucket's members are compared with the bucket's hub, the member that is in most buckets (of a
    text and its copies, the text); then, in buckets that still hold several components, those outside the
-   largest one with a few more hubs. What is left outside is compared with all members of other components
-   whose distance from the hub doesn't rule it out by the triangle inequality. A large group of near copies
-   thus costs about one comparison a member, not one for each pair, and no link between components is lost.
+   largest one with a few more hubs. What is left outside is compared with all members of other components,
+   unless the overlaps of both with the hub rule the pair out: outside the hub they can share no more than the
+   smaller of their rests. A large group of near copies thus costs about one comparison a member, not one for
+   each pair, and no link between components is lost.
 5. Components of the links, by repeated star contraction.
 
 Defined results: null, empty or wordless texts have no n-grams and stand alone; fewer words than ``n`` make one
@@ -39,7 +40,7 @@ SIMILAR = (80, 100)  # intersection * 100 >= 80 * union
 FRAGMENTS = 8  # of a set when partial overlaps are counted
 HEAVY = 100_000  # n-grams moved to the end of the order; their number is a matter of speed, not of results
 HEAVY_FROM = 8
-HUBS = (1, 2, 4, 16, 0)
+HUBS = (1, 4, 16, 0)
 PART_HASHES = 300_000
 
 
@@ -206,8 +207,8 @@ def _segments(left: DataFrame, words: int, salt: int) -> DataFrame:
 
 
 def compared(pairs: DataFrame, segments: DataFrame, sizes: DataFrame) -> DataFrame:
-    """The pairs ``_a, _c`` with their distance ``_d`` (1 - similarity) and whether they link, ``_ok``: partial
-    overlaps by fragment, summed per pair."""
+    """The pairs ``_a, _c`` with their overlap ``_o`` and whether they link, ``_ok``: partial overlaps by fragment,
+    summed per pair."""
     one = segments.select(F.col("_g").alias("_a"), F.col("_f").alias("_fc"), F.col("_x").alias("_xa"))
     two = segments.select(F.col("_g").alias("_c"), F.col("_f").alias("_fc"), F.col("_x").alias("_xc"))
     part = pairs.join(one, "_a").join(two, ["_c", "_fc"], "left")
@@ -215,7 +216,7 @@ def compared(pairs: DataFrame, segments: DataFrame, sizes: DataFrame) -> DataFra
     n = sizes.select("_g", "_n")
     total = total.join(n.select(F.col("_g").alias("_a"), F.col("_n").alias("_na")), "_a").join(n.select(F.col("_g").alias("_c"), F.col("_n").alias("_nc")), "_c")
     union = F.col("_na") + F.col("_nc") - F.col("_o")
-    return total.select("_a", "_c", (1 - F.col("_o") / union).alias("_d"), (SIMILAR[1] * F.col("_o") >= SIMILAR[0] * union).alias("_ok"))
+    return total.select("_a", "_c", F.col("_o").cast("long").alias("_o"), (SIMILAR[1] * F.col("_o") >= SIMILAR[0] * union).alias("_ok"))
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -248,23 +249,38 @@ def _near_size(n, other):
     return SIMILAR[1] * F.least(n, other) >= SIMILAR[0] * F.greatest(n, other)
 
 
+def _possible(n, o, other_n, other_o):
+    """Whether two sets can link, from their overlaps with a third: outside it they share no more than the smaller rest."""
+    most = F.least(o, other_o) + F.least(n - o, other_n - other_o)
+    return F.coalesce(SIMILAR[1] * most >= SIMILAR[0] * (n + other_n - most), F.lit(True))
+
+
 def _with_hubs(opened: DataFrame, hubs: int) -> DataFrame:
     """Pairs of each member outside its bucket's largest component (all members at first) and the ``hubs`` members
     that are in most buckets: copies of one text differ from each other but agree with the text they were made from."""
-    best = opened.groupBy("_b").agg(F.expr(f"slice(array_sort(collect_list(struct(-_w as w, _g as g, _l as l, _n as n))), 1, {hubs})").alias("_s")) if hubs > 1 else opened.groupBy("_b").agg(F.array(F.min(F.struct((-F.col("_w")).alias("w"), F.col("_g").alias("g"), F.col("_l").alias("l"), F.col("_n").alias("n")))).alias("_s"))
-    pairs = opened.where((F.col("_l") != F.col("_big")) | F.lit(hubs == 1)).join(best, "_b").select("_b", "_g", "_l", "_n", F.explode("_s").alias("h"))
-    pairs = pairs.where((F.col("_l") != F.col("h.l")) & _near_size(F.col("_n"), F.col("h.n")))
+    h = F.struct((-F.col("_w")).alias("w"), F.col("_g").alias("g"), F.col("_l").alias("l"), F.col("_n").alias("n"), F.col("_ho").alias("o"))
+    first = hubs == 1
+    best = opened.groupBy("_b").agg(F.array(F.min(h)).alias("_s")) if first else _least(opened, h, hubs)
+    pairs = opened.where(F.lit(first) | (F.col("_l") != F.col("_big"))).join(best, "_b").select("_b", "_g", "_l", "_n", "_ho", F.explode("_s").alias("h"))
+    pairs = pairs.where(F.col("_l") != F.col("h.l"))
+    if not first:
+        pairs = pairs.where(_near_size(F.col("_n"), F.col("h.n")) & _possible(F.col("_n"), F.col("_ho"), F.col("h.n"), F.col("h.o")))
     return pairs.select(F.least("_g", F.col("h.g")).alias("_a"), F.greatest("_g", F.col("h.g")).alias("_c")).distinct()
 
 
-def _all_left(opened: DataFrame, hub_distance: DataFrame) -> DataFrame:
-    """Pairs of each member outside its bucket's largest component and every member of another component whose
-    distance from the bucket's hub does not rule the pair out (similarity distance is a metric)."""
-    m = opened.join(hub_distance, ["_b", "_g"], "left")
-    u = m.where(F.col("_l") != F.col("_big")).select("_b", F.col("_g").alias("_u"), F.col("_l").alias("_ul"), F.col("_n").alias("_un"), F.col("_hd").alias("_uh"))
-    gap = F.coalesce(F.abs(F.col("_hd") - F.col("_uh")), F.lit(0.0))
-    pairs = m.join(u, "_b").where((F.col("_l") != F.col("_ul")) & _near_size(F.col("_n"), F.col("_un")) & (gap <= 1 - SIMILAR[0] / SIMILAR[1] + 1e-9))
-    return pairs.select(F.least("_g", "_u").alias("_a"), F.greatest("_g", "_u").alias("_c")).distinct()
+def _least(opened: DataFrame, h, hubs: int) -> DataFrame:
+    """The ``hubs`` least structs ``h`` of each bucket: of slices by salt first, so that no task gathers a large bucket."""
+    salted = opened.withColumn("_salt", F.pmod(F.xxhash64("_g"), F.lit(64)))
+    some = salted.groupBy("_b", "_salt").agg(F.slice(F.array_sort(F.collect_list(h)), 1, hubs).alias("_s"))
+    return some.groupBy("_b").agg(F.slice(F.array_sort(F.flatten(F.collect_list("_s"))), 1, hubs).alias("_s"))
+
+
+def _all_left(opened: DataFrame) -> DataFrame:
+    """Pairs of each member outside its bucket's largest component and every member of another component, unless
+    their overlaps with the bucket's hub rule the pair out."""
+    u = opened.where(F.col("_l") != F.col("_big")).select("_b", F.col("_g").alias("_u"), F.col("_l").alias("_ul"), F.col("_n").alias("_un"), F.col("_ho").alias("_uo"))
+    can = (F.col("_l") != F.col("_ul")) & _near_size(F.col("_n"), F.col("_un")) & _possible(F.col("_n"), F.col("_ho"), F.col("_un"), F.col("_uo"))
+    return opened.join(u, "_b").where(can).select(F.least("_g", "_u").alias("_a"), F.greatest("_g", "_u").alias("_c")).distinct()
 
 
 def similar_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5) -> DataFrame:
@@ -290,23 +306,22 @@ def similar_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
     wanted = members.select(F.col("_g").alias("_id")).distinct()
     segments = saved(_segments(left.join(wanted, "_id", "left_semi").select("_id", "_k", "_t"), words, salt), "segments")
     state = df.sparkSession.createDataFrame([], "_g long, _l long")
-    tried = hub_distance = None
+    members, tried = members.withColumn("_ho", F.lit(None).cast("long")), None
     for hubs in HUBS:  # the last, 0, compares whatever is left
         opened = _open(members, state)
-        pairs = _all_left(opened, hub_distance) if hubs == 0 else _with_hubs(opened, hubs)
+        pairs = _with_hubs(opened, hubs) if hubs else _all_left(opened)
         if tried is not None:
             pairs = pairs.join(tried.select("_a", "_c"), ["_a", "_c"], "left_anti")
         pairs = saved(pairs, "pairs")
         if pairs.isEmpty():
-            if hubs == 0:
-                break
             continue
         new = saved(compared(pairs, segments, sizes), "compared")
-        tried = new if tried is None else tried.unionByName(new)
-        if hub_distance is None:
+        if hubs == 1:  # each member's overlap with its bucket's hub
             hub = members.groupBy("_b").agg(F.min(F.struct((-F.col("_w")).alias("w"), F.col("_g").alias("g"))).alias("_h")).select("_b", F.col("_h.g").alias("_h"))
-            ends = members.select("_b", "_g").join(hub, "_b").withColumns({"_a": F.least("_g", "_h"), "_c": F.greatest("_g", "_h")})
-            hub_distance = saved(ends.join(new, ["_a", "_c"], "left").select("_b", "_g", F.when(F.col("_g") == F.col("_h"), 0.0).otherwise(F.col("_d")).alias("_hd")), "hubs")
+            ends = members.drop("_ho").join(hub, "_b").withColumns({"_a": F.least("_g", "_h"), "_c": F.greatest("_g", "_h")})
+            own = F.when(F.col("_g") == F.col("_h"), F.col("_n")).otherwise(F.col("_o"))
+            members = saved(ends.join(new.select("_a", "_c", "_o"), ["_a", "_c"], "left").select("_b", "_g", "_n", "_w", own.alias("_ho")), "members")
+        tried = new if tried is None else tried.unionByName(new)
         if not new.where("_ok").isEmpty():
             state = components(tried.where("_ok").select("_a", "_c"))
     labelled = rows.join(state, "_g", "left").withColumn("_l", F.coalesce("_l", "_g"))
