@@ -847,3 +847,147 @@ def top_events_by_user(spark, d):
     w = Window.partitionBy("user_id").orderBy(F.desc("value"), "event_id")
     e = T.read_table(spark, d, "events", ["user_id", "event_id", "value"])
     return e.withColumn("r", F.row_number().over(w)).withColumn("running", r6(F.sum("value").over(w.rowsBetween(Window.unboundedPreceding, 0)))).where("r <= 3").select("user_id", "event_id", "r", "running")
+
+
+# Functions for SQL text, and more of the experiments
+
+@query("SELECT CAST(2 + 2 * i AS INT) AS d, CAST(20 + 10 * j AS INT) AS k FROM range(0, 4) a(i), range(0, 3) b(j)")
+def config_grid_function(spark, d):
+    from clustertune.functions import udx
+
+    udx.register(spark)
+    return spark.sql("SELECT d, k FROM config_grid(2, 8, 2, 20, 3, 10)")
+
+
+@query(f"WITH {O.emb('e', 8)}, {O.centers('c', 'e', 6)}, {O.assign('a', 'e', 'c')} SELECT id AS point_id, cid FROM a")
+def nearest_center_function(spark, d):
+    from clustertune.functions import udx
+
+    e = T.embeddings(spark, d, 8)
+    udx.register(spark, start(e, 6))
+    e.createOrReplaceTempView("ct_points")
+    return spark.sql("SELECT point_id, nearest_center(features) AS cid FROM ct_points")
+
+
+@query(f"WITH {O.emb('e', 8)} SELECT label, CAST(t.j - 1 AS INT) AS dim, round(avg(x[t.j]), 6) + 0.0 AS value FROM e, range(1, 9) t(j) GROUP BY ALL")
+def vector_means_function(spark, d):
+    from clustertune.functions.udx import vec_avg
+
+    m = T.embeddings(spark, d, 8).groupBy("label").agg(vec_avg("features").alias("m"))
+    return m.select("label", F.posexplode("m").alias("dim", "value")).withColumn("value", r6(F.col("value")))
+
+
+@query(f"WITH {O.emb('e', 8)}, {O.centers('c', 'e', 6)}, {O.assign('a', 'e', 'c')}, m AS (SELECT cid, t.j, avg(x[t.j]) AS v FROM e JOIN a USING (id), range(1, 9) t(j) GROUP BY ALL) SELECT cid, CAST(j - 1 AS INT) AS dim, round(v, 6) + 0.0 AS value FROM m")
+def fill_by_cluster_means(spark, d):
+    e = T.embeddings(spark, d, 8)
+    return C.melted(spark, C.cluster_means(e, A.assign_exact(e, start(e, 6)), 6))
+
+
+@query(f"WITH {O.emb('e', 8)} SELECT CAST(t.j - 1 AS INT) AS dim, round(min(x[t.j]), 6) + 0.0 AS lo, round(max(x[t.j]), 6) + 0.0 AS hi FROM e, range(1, 9) t(j) GROUP BY t.j")
+def box_of_features(spark, d):
+    lo, hi = C.feature_box(T.embeddings(spark, d, 8))
+    return rows(spark, [(i, float(a), float(b)) for i, (a, b) in enumerate(zip(lo, hi))], "dim int, lo double, hi double").select("dim", r6(F.col("lo")).alias("lo"), r6(F.col("hi")).alias("hi"))
+
+
+@query(f"WITH {O.emb('e', 16)} SELECT id AS point_id, round(x[9], 6) + 0.0 AS f9, CAST(12 AS INT) AS width FROM e")
+def banded_features(spark, d):
+    b = X.banded(T.embeddings(spark, d, 16), 8, 16)
+    return X.from_bands(b, 12).select("point_id", r6(F.get("features", F.lit(8))).alias("f9"), F.size("features").alias("width"))
+
+
+@query("WITH f AS (SELECT event_id, user_id, ts, value FROM events) SELECT user_id, CAST(count(*) AS BIGINT) AS n, round(sum(m), 4) AS s FROM (SELECT user_id, avg(value) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW) AS m FROM f) GROUP BY user_id")
+def trailing_day_means(spark, d):
+    e = T.read_table(spark, d, "events", ["user_id", "ts", "value"]).withColumn("_s", F.unix_micros(F.col("ts").cast("timestamp")))
+    w = Window.partitionBy("user_id").orderBy("_s").rangeBetween(-86_400_000_000, 0)
+    return e.withColumn("m", F.avg("value").over(w)).groupBy("user_id").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("m"), 4).alias("s"))
+
+
+@query("SELECT n_name, CAST(count(o_orderkey) AS BIGINT) AS n FROM nation LEFT JOIN customer ON c_nationkey = n_nationkey LEFT JOIN orders ON o_custkey = c_custkey AND o_totalprice > (SELECT avg(o_totalprice) FROM orders) WHERE EXISTS (SELECT 1 FROM region WHERE r_regionkey = n_regionkey AND r_name LIKE '%A%') GROUP BY n_name")
+def orders_above_mean(spark, d):
+    T.register(spark, d)
+    return spark.sql("SELECT n_name, count(o_orderkey) AS n FROM nation LEFT JOIN customer ON c_nationkey = n_nationkey LEFT JOIN orders ON o_custkey = c_custkey AND o_totalprice > (SELECT avg(o_totalprice) FROM orders) WHERE EXISTS (SELECT 1 FROM region WHERE r_regionkey = n_regionkey AND r_name LIKE '%A%') GROUP BY n_name")
+
+
+@query()
+def hill_climb_speedups(spark, d):
+    """Each technique alone on the same hill climb, against no reuse."""
+    data = _local(spark, d, "conv_role")
+    from clustertune.plans.local import ABLATIONS
+
+    tot = {}
+    for p in (NONE, *ABLATIONS.values(), PAPER):
+        _, trace = S.hill_climb(data, [2, 3], [5, 10, 15, 20], 0.75, p, max_configs=8, max_iter=30)
+        tot[p.name] = [sum(r[k] for r in trace) for k in ("evals_first", "evals_later", "iters")]
+    base = tot["none"]
+    return rows(spark, [(n, base[0] / max(1, v[0]), base[2] / max(1, v[2])) for n, v in tot.items()], "policy string, first_pass double, iterations double")
+
+
+@query()
+def first_iteration_share(spark, d):
+    """Share of a trial's distance evaluations that its first pass takes, without reuse."""
+    log = S.uniform_search(_local(spark, d, "conv_role"), [2, 3], [10, 20], NONE, max_iter=100)
+    return rows(spark, [(r["d"], r["k"], r["evals_first"] / (r["evals_first"] + r["evals_later"])) for r in log], "d int, k int, share double")
+
+
+@query()
+def negative_control(spark, d):
+    """Labels that are noise: the error must stay near the prior's."""
+    data = _local(spark, d, "emb")
+    log = S.uniform_search(data, [4, 8], [5, 10], PAPER, max_iter=20)
+    prior = 1 - np.bincount(data.label).max() / len(data.label)
+    return rows(spark, [(r["d"], r["k"], r["error"], float(prior)) for r in log], "d int, k int, error double, prior double")
+
+
+@query()
+def stepwise_features(spark, d):
+    data = LocalData.of(T.doc_quality(spark, d), 3)
+
+    def error(f):
+        sub = LocalData(data.x[:, f], data.label, data.ids, data.fold)
+        return S.summary(S.run_config(sub, (len(f), 5), PAPER, None, max_iter=10))["error"]
+
+    s = S.Stepwise(error)
+    return rows(spark, [("forward", i, f) for i, f in enumerate(s.forward(list(range(8)), 3))] + [("backward", i, f) for i, f in enumerate(s.backward(list(range(8)), 6))], "direction string, rank int, feature int")
+
+
+@query()
+def bisecting_kmeans(spark, d):
+    return K.mllib_kmeans(T.embeddings(spark, d, 8), 4, bisecting=True)
+
+
+@query()
+def stream_windows(spark, d):
+    from clustertune.streaming import scoring as Z
+
+    s = Z.scored(Z.events_stream(spark, d), np.array([[20.0], [200.0]]))
+    return Z.run_to_table(Z.windowed(s), "complete").select(F.col("w.start").alias("start"), "cid", "n", "mean_dist")
+
+
+@query()
+def stream_drift(spark, d):
+    from clustertune.streaming import scoring as Z
+
+    s = Z.scored(Z.events_stream(spark, d), np.array([[20.0], [200.0]]))
+    return Z.run_to_table(Z.drift_monitor(s.select("cid", "dist"), [50.0, 50.0]), "update")
+
+
+@query()
+def stream_minibatch_centers(spark, d):
+    from clustertune.streaming import scoring as Z
+
+    steps = Z.minibatch_centers(Z.events_stream(spark, d), np.array([[20.0], [200.0]]))
+    return rows(spark, [(i, j, float(v)) for i, c in enumerate(steps) for j, v in enumerate(c[:, 0])], "batch int, cid int, value double")
+
+
+@query("SELECT CAST(count(*) AS BIGINT) AS n FROM events v JOIN events c ON v.user_id = c.user_id AND v.event_type = 'view' AND c.event_type = 'click' AND c.ts >= v.ts AND c.ts <= v.ts + INTERVAL 1 HOUR")
+def stream_clicks_after_views(spark, d):
+    from clustertune.streaming import scoring as Z
+
+    return Z.run_to_table(Z.clicks_after_views(Z.events_stream(spark, d))).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("SELECT CAST(count(DISTINCT event_id) AS BIGINT) AS n FROM events")
+def stream_deduplicated(spark, d):
+    from clustertune.streaming import scoring as Z
+
+    return Z.run_to_table(Z.deduplicated(Z.events_stream(spark, d)).select("event_id")).agg(F.count(F.lit(1)).alias("n"))

@@ -15,7 +15,8 @@ from clustertune.operators.kmeans import Job, wave_sums
 
 def events_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    return spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(sf_dir)
+    stream = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(sf_dir)
+    return stream.withColumn("ts", F.col("ts").cast("timestamp"))  # watermarks need an instant
 
 
 def scored(events: DataFrame, centers: np.ndarray, features=None) -> DataFrame:
