@@ -23,7 +23,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-MAX_PIECES = 300_000
+MAX_PIECES = 600_000
 BITS = 6
 LOW = (1 << BITS) - 1
 
@@ -34,7 +34,8 @@ def read_ranks(path: str) -> dict[bytes, int]:
 
 
 class Codec:
-    def __init__(self, path: str, pattern: str):
+    def __init__(self, path: str, pattern: str, keep: int = MAX_PIECES):
+        self.keep = keep  # stretches and pre-tokens whose ids are kept
         self.ranks = read_ranks(path)
         self.bytes_of = [b""] * (max(self.ranks.values()) + 1)
         for token, rank in self.ranks.items():
@@ -119,7 +120,7 @@ class Codec:
             ids = self.pieces.get(p)
             if ids is None:
                 ids = array("I", self.merge(p.encode("utf-8"))).tobytes()
-                if len(self.pieces) < MAX_PIECES and len(p) < 64:
+                if len(self.pieces) < self.keep and len(p) < 64:
                     self.pieces[p] = ids
             out.append(ids)
         return b"".join(out)
@@ -148,18 +149,18 @@ class Pieces(dict):
         if not word or not word[0].isprintable() or not word[-1].isprintable() or word[0].isspace() or word[-1].isspace():
             raise LookupError
         ids = self.codec.packed(self.lead + word)
-        if len(self) < MAX_PIECES and len(word) < 64:
+        if len(self) < self.codec.keep and len(word) < 64:
             self[word] = ids
         return ids
 
 
-_CODECS: dict[tuple[str, str], Codec] = {}
+_CODECS: dict[tuple[str, str, int], Codec] = {}
 
 
-def codec(path: str, pattern: str) -> Codec:
-    if (path, pattern) not in _CODECS:
-        _CODECS[path, pattern] = Codec(path, pattern)
-    return _CODECS[path, pattern]
+def codec(path: str, pattern: str, keep: int = MAX_PIECES) -> Codec:
+    if (path, pattern, keep) not in _CODECS:
+        _CODECS[path, pattern, keep] = Codec(path, pattern, keep)
+    return _CODECS[path, pattern, keep]
 
 
 def encode_documents(df: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -186,11 +187,14 @@ def decode_documents(encoded: DataFrame, path: str, pattern: str, id_col: str =
     return encoded.select(id_col, "ids", "n_tokens").mapInArrow(run, f"`{id_col}` {encoded.schema[id_col].dataType.simpleString()}, ids binary, n_tokens long, decoded binary")
 
 
-def digests(df: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Encodes and decodes every text in one pass; per row: id, n_tokens, ids_sha256, decoded_sha256."""
+def digests(df: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", keep: int = MAX_PIECES) -> DataFrame:
+    """Encodes and decodes every text in one pass; per row: id, n_tokens, ids_sha256, decoded_sha256.
+
+    ``keep`` bounds what a worker remembers between its tasks: less memory for more time.
+    """
 
     def run(batches):
-        c = codec(path, pattern)
+        c = codec(path, pattern, keep)
         for b in batches:
             n, coded, decoded = [], [], []
             for t in b.column(1).to_pylist():

@@ -14,8 +14,8 @@ threshold shares an n-gram of both prefixes.
 4. Rounds: each bucket's members are compared with the bucket's hub, the member that is in most buckets (of a
    text and its copies, the text); then, in buckets that still hold several components, those outside the
    largest one with a few more hubs. What is left outside is compared with all members of other components,
-   unless the overlaps of both with the hub rule the pair out: outside the hub they can share no more than the
-   smaller of their rests. A large group of near copies thus costs about one comparison a member, not one for
+   unless the bucket's place in their orders or the overlaps of both with the hub rule the pair out: they share
+   nothing before their first common bucket, and outside the hub no more than the smaller of their rests. A large group of near copies thus costs about one comparison a member, not one for
    each pair, and no link between components is lost.
 5. Components of the links, by repeated star contraction.
 
@@ -154,14 +154,15 @@ def _frequent(met: DataFrame) -> np.ndarray:
 
 
 def _buckets(left: DataFrame, heavy: np.ndarray, words: int, salt: int) -> DataFrame:
-    """Distinct ``_b, _g``: members of the buckets; buckets with the same members are one."""
+    """``_b, _g, _i``: members of the buckets and the bucket's place in their order; buckets with the same members
+    are one, at the first's place."""
     by_hash = np.argsort(heavy, kind="stable")
     known, rank = heavy[by_hash], by_hash
 
     def cut(batches):
         s = _shingler(words, salt)
         for b in _by_thousand(batches):
-            hs, gs = [], []
+            hs, gs, at_ = [], [], []
             for x in s.sets(b.column(2).to_pylist()):
                 if not len(x):
                     continue
@@ -175,13 +176,14 @@ def _buckets(left: DataFrame, heavy: np.ndarray, words: int, salt: int) -> DataF
                     x = light
                 hs.append(x[:p])
                 gs.append(np.full(p, g, dtype=np.int64))
+                at_.append(np.arange(p, dtype=np.int32))
             if hs:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(hs).view(np.int64), pa.int64()), pa.array(np.concatenate(gs), pa.int64())], ["_h", "_g"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(hs).view(np.int64), pa.int64()), pa.array(np.concatenate(gs), pa.int64()), pa.array(np.concatenate(at_), pa.int32())], ["_h", "_g", "_i"])
 
-    rows = left.mapInArrow(cut, "_h long, _g long")
+    rows = left.mapInArrow(cut, "_h long, _g long, _i int")
     rows = saved(rows, "prefixes")
     sizes = rows.groupBy("_h").agg(F.count(F.lit(1)).alias("_c"), F.expr("bit_xor(xxhash64(_g))").alias("_b")).where(F.col("_c") > 1).select("_h", F.xxhash64("_b", "_c").alias("_b"))
-    return rows.join(sizes, "_h").select("_b", "_g").distinct()
+    return rows.join(sizes, "_h").groupBy("_b", "_g").agg(F.min("_i").alias("_i"))
 
 
 def _segments(left: DataFrame, words: int, salt: int) -> DataFrame:
@@ -249,22 +251,24 @@ def _near_size(n, other):
     return SIMILAR[1] * F.least(n, other) >= SIMILAR[0] * F.greatest(n, other)
 
 
-def _possible(n, o, other_n, other_o):
-    """Whether two sets can link, from their overlaps with a third: outside it they share no more than the smaller rest."""
-    most = F.least(o, other_o) + F.least(n - o, other_n - other_o)
-    return F.coalesce(SIMILAR[1] * most >= SIMILAR[0] * (n + other_n - most), F.lit(True))
+def _possible(n, o, i, other_n, other_o, other_i):
+    """Whether two sets can link with this bucket's n-gram as their first common one (if an earlier one is common, its
+    bucket decides). They share nothing before it, and outside the hub no more than the smaller of their rests."""
+    after = F.least(n - i, other_n - other_i)
+    most = F.least(after, F.coalesce(F.least(o, other_o) + F.least(n - o, other_n - other_o), after))
+    return SIMILAR[1] * most >= SIMILAR[0] * (n + other_n - most)
 
 
 def _with_hubs(opened: DataFrame, hubs: int) -> DataFrame:
     """Pairs of each member outside its bucket's largest component (all members at first) and the ``hubs`` members
     that are in most buckets: copies of one text differ from each other but agree with the text they were made from."""
-    h = F.struct((-F.col("_w")).alias("w"), F.col("_g").alias("g"), F.col("_l").alias("l"), F.col("_n").alias("n"), F.col("_ho").alias("o"))
+    h = F.struct((-F.col("_w")).alias("w"), F.col("_g").alias("g"), F.col("_l").alias("l"), F.col("_n").alias("n"), F.col("_ho").alias("o"), F.col("_i").alias("i"))
     first = hubs == 1
     best = opened.groupBy("_b").agg(F.array(F.min(h)).alias("_s")) if first else _least(opened, h, hubs)
-    pairs = opened.where(F.lit(first) | (F.col("_l") != F.col("_big"))).join(best, "_b").select("_b", "_g", "_l", "_n", "_ho", F.explode("_s").alias("h"))
+    pairs = opened.where(F.lit(first) | (F.col("_l") != F.col("_big"))).join(best, "_b").select("_b", "_g", "_l", "_n", "_ho", "_i", F.explode("_s").alias("h"))
     pairs = pairs.where(F.col("_l") != F.col("h.l"))
     if not first:
-        pairs = pairs.where(_near_size(F.col("_n"), F.col("h.n")) & _possible(F.col("_n"), F.col("_ho"), F.col("h.n"), F.col("h.o")))
+        pairs = pairs.where(_near_size(F.col("_n"), F.col("h.n")) & _possible(F.col("_n"), F.col("_ho"), F.col("_i"), F.col("h.n"), F.col("h.o"), F.col("h.i")))
     return pairs.select(F.least("_g", F.col("h.g")).alias("_a"), F.greatest("_g", F.col("h.g")).alias("_c")).distinct()
 
 
@@ -278,8 +282,8 @@ def _least(opened: DataFrame, h, hubs: int) -> DataFrame:
 def _all_left(opened: DataFrame) -> DataFrame:
     """Pairs of each member outside its bucket's largest component and every member of another component, unless
     their overlaps with the bucket's hub rule the pair out."""
-    u = opened.where(F.col("_l") != F.col("_big")).select("_b", F.col("_g").alias("_u"), F.col("_l").alias("_ul"), F.col("_n").alias("_un"), F.col("_ho").alias("_uo"))
-    can = (F.col("_l") != F.col("_ul")) & _near_size(F.col("_n"), F.col("_un")) & _possible(F.col("_n"), F.col("_ho"), F.col("_un"), F.col("_uo"))
+    u = opened.where(F.col("_l") != F.col("_big")).select("_b", F.col("_g").alias("_u"), F.col("_l").alias("_ul"), F.col("_n").alias("_un"), F.col("_ho").alias("_uo"), F.col("_i").alias("_ui"))
+    can = (F.col("_l") != F.col("_ul")) & _near_size(F.col("_n"), F.col("_un")) & _possible(F.col("_n"), F.col("_ho"), F.col("_i"), F.col("_un"), F.col("_uo"), F.col("_ui"))
     return opened.join(u, "_b").where(can).select(F.least("_g", "_u").alias("_a"), F.greatest("_g", "_u").alias("_c")).distinct()
 
 
@@ -320,7 +324,7 @@ def similar_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
             hub = members.groupBy("_b").agg(F.min(F.struct((-F.col("_w")).alias("w"), F.col("_g").alias("g"))).alias("_h")).select("_b", F.col("_h.g").alias("_h"))
             ends = members.drop("_ho").join(hub, "_b").withColumns({"_a": F.least("_g", "_h"), "_c": F.greatest("_g", "_h")})
             own = F.when(F.col("_g") == F.col("_h"), F.col("_n")).otherwise(F.col("_o"))
-            members = saved(ends.join(new.select("_a", "_c", "_o"), ["_a", "_c"], "left").select("_b", "_g", "_n", "_w", own.alias("_ho")), "members")
+            members = saved(ends.join(new.select("_a", "_c", "_o"), ["_a", "_c"], "left").select("_b", "_g", "_i", "_n", "_w", own.alias("_ho")), "members")
         tried = new if tried is None else tried.unionByName(new)
         if not new.where("_ok").isEmpty():
             state = components(tried.where("_ok").select("_a", "_c"))

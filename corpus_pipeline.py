@@ -9,6 +9,8 @@ from __future__ import annotations
 from clustertune.llm import byte_bpe, decontaminate, ngram_join, pseudonyms, quality_rules
 from clustertune.llm.common import saved
 
+KEPT_PIECES = 60_000  # the stages share their executors' memory, so the last one's workers remember little
+
 
 def keep_good(spark, docs, sf_dir):
     """Documents that the current policy of the rule ledger accepts."""
@@ -34,7 +36,7 @@ def tokens(spark, docs, sf_dir):
     """Per document: doc_id, n_tokens and the digests of its ids and of what they decode to."""
     from clustertune import _tokenizer_assets
 
-    return byte_bpe.digests(docs, _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
+    return byte_bpe.digests(docs, _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN, keep=KEPT_PIECES)
 
 
 STAGES = [
