@@ -9,7 +9,7 @@ threshold shares an n-gram of both prefixes.
 2. Sets that link share several n-grams of their (slightly lengthened) hash prefixes. Classes that share
    fewer with all others together leave. (n-grams that several classes of one batch share are sent on once,
    so a very frequent one costs one row per batch.)
-3. For the classes left, the n-grams found frequent in step 2 move to the end of the order; the new prefixes make
+3. For the classes left, frequent n-grams are counted and move to the end of the order; the new prefixes make
    buckets, and buckets with the same members are kept once.
 4. Rounds: each bucket's members are compared with the bucket's hub, the member that is in most buckets (of a
    text and its copies, the text); then, in buckets that still hold several components, those outside the
@@ -38,7 +38,7 @@ from clustertune.llm.shingles import Shingler, digest
 
 SIMILAR = (80, 100)  # intersection * 100 >= 80 * union
 FRAGMENTS = 8  # of a set when partial overlaps are counted
-HEAVY = 100_000  # n-grams moved to the end of the order; their number is a matter of speed, not of results
+HEAVY = 200_000  # n-grams moved to the end of the order; their number is a matter of speed, not of results
 HEAVY_FROM = 8
 HUBS = (1, 4, 16, 0)
 PART_HASHES = 300_000
@@ -92,8 +92,7 @@ def least_shared(n: int) -> int:
 
 
 def _meeting(texts: DataFrame, words: int, salt: int, fragments: int) -> DataFrame:
-    """By rows of ``_g, _h, _c``: how many n-grams ``_c`` of a class's longer prefix another class has in its own,
-    and (``_g`` null) how many classes hold n-gram ``_h`` there, from ``HEAVY_FROM`` on."""
+    """``_g, _c``: how many n-grams of a class's longer prefix another class has in its own (rows of ``_g`` add up)."""
 
     def cut(batches):
         s = _shingler(words, salt)
@@ -123,32 +122,47 @@ def _meeting(texts: DataFrame, words: int, salt: int, fragments: int) -> DataFra
     def meet(table: pa.Table) -> pa.Table:
         read = lambda name, kind: np.frombuffer(b"".join(table.column(name).to_pylist()), dtype=kind)
         g, z = read("_gs", np.int64), read("_zs", np.uint32).astype(np.int64)
-        heavy, many = np.empty(0, np.int64), np.empty(0, np.int64)
         if table.column("_f")[0].as_py() >= 0:
             h, known = read("_hs", np.uint64), read("_ks", np.uint8)
             order = np.argsort(h, kind="stable")
-            h, g, z, known = h[order], g[order], z[order], known[order]
+            h, g, known = h[order], g[order], known[order]
             starts = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
-            total = np.add.reduceat(z, starts)
-            often = total >= HEAVY_FROM
-            heavy, many = h[starts[often]].view(np.int64), total[often]
             several = (np.minimum.reduceat(g, starts) != np.maximum.reduceat(g, starts)) | (np.maximum.reduceat(known, starts) > 0)
             new = np.repeat(several, np.diff(np.append(starts, len(h)))) & (known == 0)
             g, z = np.unique(g[new], return_counts=True)
-        nothing = [None] * len(heavy)
-        return pa.table({
-            "_g": pa.concat_arrays([pa.array(g, pa.int64()), pa.array(nothing, pa.int64())]),
-            "_h": pa.concat_arrays([pa.array([None] * len(g), pa.int64()), pa.array(heavy, pa.int64())]),
-            "_c": pa.array(np.concatenate([z, many]), pa.int64()),
-        })
+        return pa.table({"_g": pa.array(g, pa.int64()), "_c": pa.array(z, pa.int64())})
 
     blobs = texts.mapInArrow(cut, "_f int, _hs binary, _gs binary, _ks binary, _zs binary")
-    return blobs.groupBy("_f").applyInArrow(meet, "_g long, _h long, _c long")
+    return blobs.groupBy("_f").applyInArrow(meet, "_g long, _c long")
 
 
-def _frequent(met: DataFrame) -> np.ndarray:
-    """The most frequent n-grams, by frequency; ``HEAVY`` at most."""
-    top = met.where("_g is null").groupBy("_h").agg(F.sum("_c").alias("_c")).orderBy(F.desc("_c"), "_h").limit(HEAVY).toPandas()  # HEAVY rows at most
+def _frequent(left: DataFrame, words: int, salt: int, fragments: int) -> np.ndarray:
+    """The most frequent n-grams of the classes left, by frequency; ``HEAVY`` at most. Counted fragment by fragment."""
+
+    def cut(batches):
+        s = _shingler(words, salt)
+        for b in _by_thousand(batches):
+            sets = [x for x in s.sets(b.column(2).to_pylist()) if len(x)]
+            if sets:
+                h, z = np.unique(np.concatenate(sets), return_counts=True)
+                frag = (h // np.uint64((1 << 64) // fragments + 1)).astype(np.int64)
+                cuts = np.searchsorted(frag, np.arange(fragments + 1))
+                rows = [(f, h[i:j].tobytes(), z[i:j].astype(np.uint32).tobytes()) for f, i, j in zip(range(fragments), cuts, cuts[1:]) if i < j]
+                f, hs, zs = zip(*rows)
+                yield pa.RecordBatch.from_arrays([pa.array(f, pa.int32()), pa.array(hs, pa.binary()), pa.array(zs, pa.binary())], ["_f", "_hs", "_zs"])
+
+    def total(table: pa.Table) -> pa.Table:
+        h = np.frombuffer(b"".join(table.column("_hs").to_pylist()), dtype=np.uint64)
+        z = np.frombuffer(b"".join(table.column("_zs").to_pylist()), dtype=np.uint32).astype(np.int64)
+        order = np.argsort(h, kind="stable")
+        h, z = h[order], z[order]
+        starts = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
+        c = np.add.reduceat(z, starts)
+        often = c >= HEAVY_FROM
+        return pa.table({"_h": pa.array(h[starts[often]].view(np.int64), pa.int64()), "_c": pa.array(c[often], pa.int64())})
+
+    counts = left.mapInArrow(cut, "_f int, _hs binary, _zs binary").groupBy("_f").applyInArrow(total, "_h long, _c long")
+    top = counts.orderBy(F.desc("_c"), "_h").limit(HEAVY).toPandas()  # HEAVY rows at most
     top = top.sort_values(["_c", "_h"], kind="stable")
     return top["_h"].to_numpy(dtype=np.int64).view(np.uint64)
 
@@ -299,12 +313,12 @@ def similar_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
         salt += 1
     total = rows.agg(F.coalesce(F.sum("_n"), F.lit(0)).alias("n")).first()["n"]
     met = saved(_meeting(texts, words, salt, int(total // (4 * PART_HASHES)) + 8), "met")
-    shared = met.where("_g is not null").groupBy("_g").agg(F.sum("_c").alias("_c"))
+    shared = met.groupBy("_g").agg(F.sum("_c").alias("_c"))
     few = F.floor(F.ceil(F.col("_n") * SIMILAR[0] / SIMILAR[1]) / 12) + 1  # least_shared(_n)
     sizes = saved(sets.join(shared, "_g").where(F.col("_c") >= few).select("_g", "_k", "_n"), "sizes")
     one = texts.join(sizes.select("_k", F.col("_g").alias("_own")), "_k").select("_own", "_k", "_t")
     left = saved(one.dropDuplicates(["_own"]).select(F.col("_own").alias("_id"), "_k", "_t"), "left")
-    members = _buckets(left, _frequent(met), words, salt)
+    members = _buckets(left, _frequent(left, words, salt, int(total // (10 * PART_HASHES)) + 8), words, salt)
     weight = members.groupBy("_g").agg(F.count(F.lit(1)).alias("_w"))
     members = saved(members.join(sizes.select("_g", "_n"), "_g").join(weight, "_g"), "members")
     wanted = members.select(F.col("_g").alias("_id")).distinct()
