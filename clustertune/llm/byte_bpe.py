@@ -23,6 +23,8 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from clustertune.llm.common import releasing
+
 MAX_PIECES = 600_000
 BITS = 6
 LOW = (1 << BITS) - 1
@@ -195,7 +197,7 @@ def digests(df: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text
 
     def run(batches):
         c = codec(path, pattern, keep)
-        for b in batches:
+        for b in releasing(batches):
             n, coded, decoded = [], [], []
             for t in b.column(1).to_pylist():
                 ids = c.encode(t) if t else b""

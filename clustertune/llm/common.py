@@ -35,5 +35,25 @@ def ascii_lower(text: Column) -> Column:
     return F.translate(text, UPPER, LOWER)
 
 
-def clipped_partitions(n: float, least: int = 1, most: int = 1_000_000) -> int:
-    return int(max(least, min(most, n)))
+def release_memory() -> None:
+    """Gives freed memory back to the system: idle workers share their executor's memory with the next stage."""
+    import ctypes
+    import gc
+
+    import pyarrow as pa
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def releasing(batches):
+    """The batches; frees memory after the last."""
+    try:
+        yield from batches
+    finally:
+        release_memory()
+

@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from clustertune.llm.common import saved
+from clustertune.llm.common import release_memory, releasing, saved
 from clustertune.llm.shingles import Shingler, digest
 
 SIMILAR = (80, 100)  # intersection * 100 >= 80 * union
@@ -41,7 +41,7 @@ FRAGMENTS = 8  # of a set when partial overlaps are counted
 HEAVY = 200_000  # n-grams moved to the end of the order; their number is a matter of speed, not of results
 HEAVY_FROM = 8
 HUBS = (1, 4, 16, 0)
-PART_HASHES = 300_000
+PART_HASHES = 150_000
 
 
 def required(n: int) -> int:
@@ -63,7 +63,7 @@ def _texts(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def _by_thousand(batches):
-    for b in batches:
+    for b in releasing(batches):
         for lo in range(0, b.num_rows, 1000):
             yield b.slice(lo, 1000)
 
@@ -130,7 +130,9 @@ def _meeting(texts: DataFrame, words: int, salt: int, fragments: int) -> DataFra
             several = (np.minimum.reduceat(g, starts) != np.maximum.reduceat(g, starts)) | (np.maximum.reduceat(known, starts) > 0)
             new = np.repeat(several, np.diff(np.append(starts, len(h)))) & (known == 0)
             g, z = np.unique(g[new], return_counts=True)
-        return pa.table({"_g": pa.array(g, pa.int64()), "_c": pa.array(z, pa.int64())})
+        out = pa.table({"_g": pa.array(g, pa.int64()), "_c": pa.array(z, pa.int64())})
+        release_memory()
+        return out
 
     blobs = texts.mapInArrow(cut, "_f int, _hs binary, _gs binary, _ks binary, _zs binary")
     return blobs.groupBy("_f").applyInArrow(meet, "_g long, _c long")
@@ -159,7 +161,9 @@ def _frequent(left: DataFrame, words: int, salt: int, fragments: int) -> np.ndar
         starts = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
         c = np.add.reduceat(z, starts)
         often = c >= HEAVY_FROM
-        return pa.table({"_h": pa.array(h[starts[often]].view(np.int64), pa.int64()), "_c": pa.array(c[often], pa.int64())})
+        out = pa.table({"_h": pa.array(h[starts[often]].view(np.int64), pa.int64()), "_c": pa.array(c[often], pa.int64())})
+        release_memory()
+        return out
 
     counts = left.mapInArrow(cut, "_f int, _hs binary, _zs binary").groupBy("_f").applyInArrow(total, "_h long, _c long")
     top = counts.orderBy(F.desc("_c"), "_h").limit(HEAVY).toPandas()  # HEAVY rows at most
@@ -303,6 +307,16 @@ def _all_left(opened: DataFrame) -> DataFrame:
 
 def similar_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5) -> DataFrame:
     """Per row: id, ``n_shingles``, ``component_id`` (least id reachable by links), ``class_id`` (least id of an equal set)."""
+    conf, name = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = conf.get(name)
+    conf.set(name, "1000")  # texts in small batches: workers and JVM share the executor's memory
+    try:
+        return _similar_components(df, id_col, text_col, words)
+    finally:
+        conf.set(name, before)
+
+
+def _similar_components(df: DataFrame, id_col: str, text_col: str, words: int) -> DataFrame:
     texts = _texts(df, id_col, text_col)
     salt = 0
     while True:  # until no two sets share the first half of their digests

@@ -7,7 +7,7 @@ import hashlib
 import numpy as np
 
 WORDS = 5
-GROUP_BYTES = 2_000_000
+GROUP_BYTES = 500_000
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 _FOLD = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 

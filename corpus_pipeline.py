@@ -9,7 +9,7 @@ from __future__ import annotations
 from clustertune.llm import byte_bpe, decontaminate, ngram_join, pseudonyms, quality_rules
 from clustertune.llm.common import saved
 
-KEPT_PIECES = 60_000  # the stages share their executors' memory, so the last one's workers remember little
+KEPT_PIECES = 100_000  # the stages share their executors' memory, so the last one's workers remember little
 
 
 def keep_good(spark, docs, sf_dir):
