@@ -41,6 +41,7 @@ FRAGMENTS = 8  # of a set when partial overlaps are counted
 HEAVY = 200_000  # n-grams moved to the end of the order; their number is a matter of speed, not of results
 HEAVY_FROM = 8
 HUBS = (1, 4, 16, 0)
+FEW = 200_000  # ids of 8 bytes that may be broadcast
 PART_HASHES = 150_000
 
 
@@ -228,7 +229,10 @@ def _segments(left: DataFrame, words: int, salt: int) -> DataFrame:
 
 def compared(pairs: DataFrame, segments: DataFrame, sizes: DataFrame) -> DataFrame:
     """The pairs ``_a, _c`` with their overlap ``_o`` and whether they link, ``_ok``: partial overlaps by fragment,
-    summed per pair."""
+    summed per pair. Where few classes take part (counted first), the others' segments stay out of the shuffle."""
+    ids = pairs.select(F.col("_a").alias("_g")).unionByName(pairs.select(F.col("_c").alias("_g"))).distinct()
+    if ids.count() <= FEW:
+        segments = segments.join(F.broadcast(ids), "_g", "left_semi")
     one = segments.select(F.col("_g").alias("_a"), F.col("_f").alias("_fc"), F.col("_x").alias("_xa"))
     two = segments.select(F.col("_g").alias("_c"), F.col("_f").alias("_fc"), F.col("_x").alias("_xc"))
     part = pairs.join(one, "_a").join(two, ["_c", "_fc"], "left")
