@@ -35,6 +35,7 @@ FORMATS = {
     "card": r"[0-9](?:[ -]?[0-9]){12,18}",
 }
 KINDS = list(FORMATS)
+MAYBE = "[0-9@=]|AKIA"  # holds in every text with a match: secrets follow "=", other formats need a digit, "@" or "AKIA"
 ANY = r"(?<![A-Za-z0-9])(?:" + "|".join(FORMATS.values()) + r")(?![A-Za-z0-9])"
 
 
@@ -209,7 +210,7 @@ def _pieces(text: Column) -> Column:
 def _rewritten(df: DataFrame, text_col: str, key: str, keep: list[Column]) -> DataFrame:
     """``keep``, ``_found`` (match, pseudonym by place) and ``_new`` (the text)."""
     t = F.col(text_col)
-    has = F.coalesce(t.rlike(r"[0-9]{2}|@") & t.rlike(ANY), F.lit(False))
+    has = F.coalesce(t.rlike(MAYBE) & t.rlike(ANY), F.lit(False))
     step = df.select(*keep, t.alias("_t"), F.when(has, _pieces(t)).alias("_p"))
     step = step.withColumn("_q", F.transform("_p", lambda x, i: F.when(i % 2 == 1, pseudonym(x, key)).otherwise(x)))
     return step.select(
