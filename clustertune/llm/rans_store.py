@@ -208,8 +208,9 @@ class WordIds(dict):
         """Each text's ids and ``end``, packed."""
         words = [t.replace("\n", " ").split(" ") if t else [] for t in texts]
         missing = set().union(*words) - self.keys()
-        # A full stop or comma after a letter is a token of its own: the word before it is looked up alone.
-        closed = [w for w in missing if w and w[-1] in self.stops and w[-2:-1].isalpha() and w[-2] != "\u0130"]  # that letter gains a mark when lowered
+        # A full stop or comma after an ASCII letter is a token of its own: the word before it is looked up alone. Other
+        # letters may gain a mark, which is no letter, when composed or lowered; it and the stop are then tokenized as one.
+        closed = [w for w in missing if w and w[-1] in self.stops and w[-2:-1].isascii() and w[-2:-1].isalpha()]
         new = self.learned(list((missing.difference(closed) | {w[:-1] for w in closed}) - self.keys()))
         self.update(new)
         for w in closed:
