@@ -21,7 +21,7 @@ threshold shares an n-gram of both prefixes.
 
 Defined results: null, empty or wordless texts have no n-grams and stand alone; fewer words than ``n`` make one
 n-gram of all of them; repeated rows are in one class; null ids take part (a component's id is the smallest
-id that isn't null); an empty table gives an empty result; extra columns are ignored.
+id that isn't null, and ``one_of_each`` keeps a row of a group whose ids are all null); an empty table gives an empty result; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -311,16 +311,32 @@ def _all_left(opened: DataFrame) -> DataFrame:
 
 def similar_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5) -> DataFrame:
     """Per row: id, ``n_shingles``, ``component_id`` (least id reachable by links), ``class_id`` (least id of an equal set)."""
+    rows, state = _rows_and_state(df, id_col, text_col, words)
+    labelled = _labelled(rows, state)
+    ids = labelled.where("_n > 0").groupBy("_l").agg(F.min("_id").alias("_least"))
+    same = rows.where("_n > 0").groupBy("_g").agg(F.min("_id").alias("_same"))
+    out = labelled.join(ids, "_l", "left").join(same, "_g", "left")
+    alone = F.col("_n") == 0
+    return out.select(F.col("_id").alias(id_col), F.col("_n").alias("n_shingles"), F.when(alone, F.col("_id")).otherwise(F.col("_least")).alias("component_id"), F.when(alone, F.col("_id")).otherwise(F.col("_same")).alias("class_id"))
+
+
+def _labelled(rows: DataFrame, state: DataFrame) -> DataFrame:
+    """``rows`` with their component ``_l``, which says nothing where ``_n`` is 0."""
+    return rows.join(state, "_g", "left").withColumn("_l", F.coalesce("_l", "_g"))
+
+
+def _rows_and_state(df: DataFrame, id_col: str, text_col: str, words: int = 5) -> tuple[DataFrame, DataFrame]:
+    """The rows as ``classes`` has them, and the component ``_l`` of each linked class ``_g``."""
     conf, name = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
     before = conf.get(name)
     conf.set(name, "1000")  # texts in small batches: workers and JVM share the executor's memory
     try:
-        return _similar_components(df, id_col, text_col, words)
+        return _linked(df, id_col, text_col, words)
     finally:
         conf.set(name, before)
 
 
-def _similar_components(df: DataFrame, id_col: str, text_col: str, words: int) -> DataFrame:
+def _linked(df: DataFrame, id_col: str, text_col: str, words: int) -> tuple[DataFrame, DataFrame]:
     texts = _texts(df, id_col, text_col)
     salt = 0
     while True:  # until no two sets share the first half of their digests
@@ -360,18 +376,23 @@ def _similar_components(df: DataFrame, id_col: str, text_col: str, words: int) -
         tried = new if tried is None else tried.unionByName(new)
         if not new.where("_ok").isEmpty():
             state = components(tried.where("_ok").select("_a", "_c"))
-    labelled = rows.join(state, "_g", "left").withColumn("_l", F.coalesce("_l", "_g"))
-    ids = labelled.where("_n > 0").groupBy("_l").agg(F.min("_id").alias("_least"))
-    same = rows.where("_n > 0").groupBy("_g").agg(F.min("_id").alias("_same"))
-    out = labelled.join(ids, "_l", "left").join(same, "_g", "left")
-    alone = F.col("_n") == 0
-    return out.select(F.col("_id").alias(id_col), F.col("_n").alias("n_shingles"), F.when(alone, F.col("_id")).otherwise(F.col("_least")).alias("component_id"), F.when(alone, F.col("_id")).otherwise(F.col("_same")).alias("class_id"))
+    return rows, state
 
 
 def one_of_each(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of ``df`` whose id is their component's id: one document of each group of near duplicates."""
-    keep = similar_components(df, id_col, text_col).where(F.col(id_col) == F.col("component_id")).select(F.col(id_col).alias("_keep")).distinct()
-    return df.join(keep, F.col(id_col) == F.col("_keep"), "left_semi")
+    """One row of each group of near duplicates: the one with the least id, null ids last; among rows of that id, which
+    may be repeated, the one with the least hash. Rows without n-grams are in no group, so all of them stay."""
+    rows = _labelled(*_rows_and_state(df, id_col, text_col))
+    times = rows.where("_n > 0").groupBy("_l", "_id", "_k").agg(F.count(F.lit(1)).alias("_z"))
+    first = times.groupBy("_l").agg(F.min(F.struct(F.col("_id").isNull().alias("none"), F.col("_id").alias("id"), F.col("_k").alias("k"), F.col("_z").alias("z"))).alias("_s"))
+    alone = rows.where("_n = 0").select("_id", "_k", F.lit(1).cast("long").alias("z"))
+    keep = saved(first.select("_s.id", "_s.k", "_s.z").unionByName(alone.toDF("id", "k", "z")).toDF("_keep", "_keep_k", "_keep_z"), "kept")
+
+    def matching(kept: DataFrame) -> DataFrame:
+        return df.join(kept, (F.xxhash64(F.col(id_col), F.col(text_col)) == F.col("_keep_k")) & F.col(id_col).eqNullSafe(F.col("_keep")), "left_semi")
+
+    out, several = matching(keep.where("_keep_z = 1")), keep.where("_keep_z > 1")
+    return out if several.isEmpty() else out.unionByName(matching(several).dropDuplicates([id_col, text_col]))
 
 
 def query(spark, sf_dir: str) -> DataFrame:

@@ -18,7 +18,7 @@ def keep_good(spark, docs, sf_dir):
 
 
 def keep_one_of_each_group(spark, docs, sf_dir):
-    """Of each group of near duplicates the document with the least id."""
+    """Of each group of near duplicates one document: the one with the least id, null ids last; a repeated row once."""
     return ngram_join.one_of_each(docs)
 
 
