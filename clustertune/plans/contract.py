@@ -585,7 +585,7 @@ def uniform_search_baseline(spark, d):
 
 @query()
 def hill_climb_trace(spark, d):
-    return _log(spark, S.hill_climb(_local(spark, d), [2, 3, 4, 5], [4, 6, 8, 10], 0.9, PAPER, max_configs=12, max_iter=20)[1])
+    return _log(spark, S.hill_climb(_local(spark, d), [2, 3, 4, 5], [4, 6, 8, 10], 0.9, PAPER, max_iter=20)[1])
 
 
 @query()
