@@ -9,7 +9,7 @@ permutation depends on key, kind and length alone, so equal values stay linked a
 Native: DataFrame functions only, one narrow projection. Round function: the leading 60 bits of SHA-256.
 
 Defined results: null stays null and has no findings; text without findings is unchanged byte for byte;
-numbers that fail their validation stay as they are; repeated rows give repeated rows; extra columns are
+numbers that fail their validation stay as they are, unless they follow a secret's prefix; repeated rows give repeated rows; extra columns are
 ignored (``pseudonymised``) or kept (``rewrite``).
 """
 
@@ -35,6 +35,7 @@ FORMATS = {
     "card": r"[0-9](?:[ -]?[0-9]){12,18}",
 }
 KINDS = list(FORMATS)
+SECRET_AFTER = r"(?:password=|token = \"|token=|secret=|api_key=)$"  # as in hex_secret; 9 characters at most
 MAYBE = "[0-9@=]|AKIA"  # holds in every text with a match: secrets follow "=", other formats need a digit, "@" or "AKIA"
 ANY = r"(?<![A-Za-z0-9])(?:" + "|".join(FORMATS.values()) + r")(?![A-Za-z0-9])"
 
@@ -176,19 +177,21 @@ def _email(x: Column, key: str) -> Column:
     return F.concat(F.lit("u"), F.substring(_keyed(x, key, "email"), 1, 12), F.lit("@"), F.substring_index(x, "@", -1))
 
 
-def kind_of(x: Column) -> Column:
-    """The format of a match; the first that fits, in the order of ``FORMATS``."""
+def kind_of(x: Column, before: Column) -> Column:
+    """The format of a match; the first that fits, in the order of ``FORMATS``. ``before``: the text that leads up to it,
+    by which digits that are no card number are known as a secret."""
     bare = {k: v for k, v in FORMATS.items()} | {"hex_secret": r"[0-9a-f]{16,64}"}
     out = F.lit(None).cast("string")
     order = [k for k in KINDS if k not in ("hex_secret", "card")] + ["card", "hex_secret"]
     for k in reversed(order):
         out = F.when(x.rlike(f"^(?:{bare[k]})$"), F.lit(k)).otherwise(out)
-    return out
+    secret = x.rlike("^[0-9]{16,19}$") & before.rlike(SECRET_AFTER)
+    return F.when(F.when(secret, luhn_sum(x) % 10 != 0).otherwise(F.lit(False)), F.lit("hex_secret")).otherwise(out)
 
 
-def pseudonym(x: Column, key: str = KEY) -> Column:
+def pseudonym(x: Column, before: Column, key: str = KEY) -> Column:
     """A match's pseudonym; the match itself where its validation fails."""
-    k = kind_of(x)
+    k = kind_of(x, before)
     made = {
         "email": _email(x, key),
         "access_key": F.concat(F.lit("AKIA"), F.upper(F.substring(_keyed(x, key, "access"), 1, 16))),
@@ -207,15 +210,20 @@ def _pieces(text: Column) -> Column:
     return F.split(F.regexp_replace(text, F.lit(ANY), F.concat(mark, F.lit("$0"), mark)), mark, -1)
 
 
+def _before(i: Column) -> Column:
+    """The end of what leads up to piece ``i``: a match and the text after it may hold a secret's prefix together."""
+    return F.right(F.concat(F.coalesce(F.get(F.col("_p"), i - 2), F.lit("")), F.get(F.col("_p"), i - 1)), F.lit(9))
+
+
 def _rewritten(df: DataFrame, text_col: str, key: str, keep: list[Column]) -> DataFrame:
     """``keep``, ``_found`` (match, pseudonym by place) and ``_new`` (the text)."""
     t = F.col(text_col)
     has = F.coalesce(t.rlike(MAYBE) & t.rlike(ANY), F.lit(False))
     step = df.select(*keep, t.alias("_t"), F.when(has, _pieces(t)).alias("_p"))
-    step = step.withColumn("_q", F.transform("_p", lambda x, i: F.when(i % 2 == 1, pseudonym(x, key)).otherwise(x)))
+    step = step.withColumn("_q", F.transform("_p", lambda x, i: F.when(i % 2 == 1, pseudonym(x, _before(i), key)).otherwise(x)))
     return step.select(
         *[c for c in step.columns if c not in ("_t", "_p", "_q")],
-        F.filter(F.transform("_p", lambda x, i: F.when((i % 2 == 1) & (F.get(F.col("_q"), i) != x), kind_of(x))), lambda k: k.isNotNull()).alias("_found"),
+        F.filter(F.transform("_p", lambda x, i: F.when((i % 2 == 1) & (F.get(F.col("_q"), i) != x), kind_of(x, _before(i)))), lambda k: k.isNotNull()).alias("_found"),
         F.when(F.col("_q").isNull(), F.col("_t")).otherwise(F.array_join("_q", "")).alias("_new"),
     )
 
