@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from clustertune.llm.common import saved
-from clustertune.llm.shingles import _powers, mix
+from clustertune.llm.words import mix
 
 LENGTH = 200
 K = 32
@@ -40,6 +40,12 @@ _BASE = 0x9E3779B97F4A7C15
 PAD = 0xFF  # in no UTF-8 text
 
 
+def _powers(base: int, n: int) -> np.ndarray:
+    p = np.full(n, base, dtype=np.uint64)
+    p[0] = 1
+    return np.cumprod(p, dtype=np.uint64)
+
+
 class Anchors:
     def __init__(self, length: int = LENGTH, k: int = K):
         self.length, self.k, self.width = length, k, length - k + 1

@@ -6,80 +6,38 @@ import hashlib
 
 import numpy as np
 
-WORDS = 5
-GROUP_BYTES = 500_000
-_BASE = np.uint64(0x9E3779B97F4A7C15)
-_FOLD = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
-
-
-def mix(x: np.ndarray) -> np.ndarray:
-    """A bijective scramble of 64-bit numbers."""
-    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
-    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
-    return x ^ (x >> np.uint64(31))
-
+from clustertune.llm.words import Words, chained, groups
 
-def _powers(base: int, n: int) -> np.ndarray:
-    p = np.full(n, base, dtype=np.uint64)
-    p[0] = 1
-    return np.cumprod(p, dtype=np.uint64)
+WORDS = 5
 
 
 class Shingler:
-    def __init__(self, words: int = WORDS, salt: int = 0):
-        self.words = words
-        self.value = mix(np.arange(256, dtype=np.uint64) + np.uint64(1 + 256 * salt))
-        self.pow = self.inv = np.empty(0, dtype=np.uint64)
-        space = np.zeros(256, dtype=bool)
-        space[[9, 10, 11, 12, 13, 32]] = True
-        self.space = space
+    """Sets of shingles of ``words`` words, A-Z lower-cased; a text of fewer words is one shingle."""
 
-    def _room(self, n: int) -> None:
-        if len(self.pow) < n:
-            base = int(_BASE)
-            self.pow, self.inv = _powers(base, n), _powers(pow(base, -1, 1 << 64), n)
+    def __init__(self, words: int = WORDS, salt: int = 0):
+        self.words, self.salt = words, salt
 
     def sets(self, texts: list[str | None]) -> list[np.ndarray]:
         """For each text the sorted distinct hashes of its shingles; empty where it has no word."""
-        out: list[np.ndarray] = []
-        held: list[bytes] = []
-        size = 0
-        for t in texts:
-            b = (t or "").encode("utf-8", "surrogatepass").translate(_FOLD)
-            if size + len(b) > GROUP_BYTES and held:
-                out += self._group(held)
-                held, size = [], 0
-            held.append(b)
-            size += len(b) + 1
-        return out + self._group(held) if held else out
+        return [x for part in groups(texts, True) for x in self._group(part)]
 
     def _group(self, texts: list[bytes]) -> list[np.ndarray]:
-        data = np.frombuffer(b"\n".join(texts) + b"\n", dtype=np.uint8)
-        self._room(len(data) + 1)
-        gap = self.space[data]
-        edge = np.flatnonzero(np.diff(gap.astype(np.int8), prepend=1, append=1))
-        start, end = edge[0::2], edge[1::2]
-        if len(end) < len(start):
-            end = np.append(end, len(data))
-        total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(self.value[data] * self.pow[: len(data)], dtype=np.uint64)])
-        h = mix((total[end] - total[start]) * self.inv[start] + (end - start).astype(np.uint64))
-        bounds = np.cumsum([len(t) + 1 for t in texts])
-        last = np.searchsorted(start, bounds)  # words before the end of each text
-        run = np.zeros(max(0, len(h) - self.words + 1), dtype=np.uint64)
-        for j in range(self.words):
-            run = run * _BASE + h[j : j + len(run)] if len(run) else run
-        run = mix(run + np.uint64(self.words))
+        w = Words(texts)
+        h = w.hashes(self.salt)
+        run = np.full(max(0, len(h) - self.words + 1), self.words, dtype=np.uint64)
+        for j in range(self.words if len(run) else 0):
+            run = chained(run, h[j : j + len(run)])
         out, a = [], 0
-        for b in last.tolist():
+        for b in w.bounds.tolist():
             n = b - a
             if n >= self.words:
                 own = np.sort(run[a : b - self.words + 1])
                 out.append(own[np.concatenate([[True], own[1:] != own[:-1]])])
             elif n:
-                whole = np.zeros(1, dtype=np.uint64)
+                whole = np.full(1, n, dtype=np.uint64)
                 for x in h[a:b]:
-                    whole = whole * _BASE + x
-                out.append(mix(whole + np.uint64(n)))
+                    whole = chained(whole, x)
+                out.append(whole)
             else:
                 out.append(np.empty(0, dtype=np.uint64))
             a = b

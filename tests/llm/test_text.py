@@ -185,29 +185,65 @@ def test_repeats(spark):
             assert (r["n_bytes"], r["n_removed"], r["n_spans"], bytes(r["kept"])) == (len(b), int(gone.sum()), spans, kept)
 
 
-def brute_spans(values, span=3):
-    pieces, keys, seen, cut = {}, {}, set(), collections.defaultdict(set)
+def brute_sentences(t, reach):
+    """The words of each sentence and its text with the white space after it."""
+    words = re.findall("[^\x20\x09-\x0d]+[\x20\x09-\x0d]*", t)
+    keys = [re.match("[^\x20\x09-\x0d]+", x)[0] for x in words]
+    size = [len(k.encode()) for k in keys]
+    n = len(words)
+    ends = [i == n - 1 or "\n" in words[i] or bool(re.search(r"[.!?][\x00-/:-@\[-`{-\x7f]*$", keys[i])) for i in range(n)]
+    out, at = [], 0
+    for i in range(n):
+        near = any(ends[max(0, i - reach) : i + reach + 1])
+        longest = i >= reach and all(size[i] > x for x in size[i - reach : i]) and all(size[i] >= x for x in size[i + 1 : i + reach + 1])
+        if ends[i] or (not near and longest):
+            out.append((keys[at : i + 1], "".join(words[at : i + 1])))
+            at = i + 1
+    return out
+
+
+def brute_spans(values):
+    seen, out = set(), {}
     for d, t in enumerate(values):
-        pieces[d] = [p for p in re.split("(?<=\n)|(?<=[.!?][\x20\x09-\x0d])", t or "")]
-        keys[d] = [(i, p.strip("\t\n\x0b\x0c\r ")) for i, p in enumerate(pieces[d]) if p.strip("\t\n\x0b\x0c\r ")]
-        for a in range(len(keys[d]) - span + 1):
-            k = tuple(x[1] for x in keys[d][a : a + span])
-            if k in seen:
-                cut[d] |= set(range(a, a + span))
-            seen.add(k)
-    return {d: (len(keys[d]), sorted(cut[d]), "".join(p for i, p in enumerate(pieces[d]) if i not in {keys[d][c][0] for c in cut[d]})) for d in pieces}
+        s, cut = brute_sentences(t or "", sentence_spans.REACH), set()
+        for a in range(len(s)):
+            for b in range(a + 1, len(s)):
+                words = sum((k for k, _ in s[a : b + 1]), [])
+                if len(words) >= sentence_spans.SPAN_WORDS:
+                    if tuple(words) in seen:
+                        cut |= set(range(a, b + 1))
+                    seen.add(tuple(words))
+                    break
+        lead = re.match("[\x20\x09-\x0d]*", t or "")[0]
+        out[d] = len(s), sorted(cut), lead + "".join(x for i, (_, x) in enumerate(s) if i not in cut)
+    return out
 
 
 def test_sentence_spans(spark):
     rng = random.Random(2)
-    s = ["Aa bb. ", "C!  ", "dd\n", "Ee ff? ", "g.\n\n", "no stop "]
-    values = HOSTILE + ["".join(rng.choice(s) for _ in range(rng.randint(0, 12))) for _ in range(40)]
+    s = ["Aa bb. ", "C!  ", "dd\n", "Ee ff? ", "g.\n\n", "no stop ", "a list of things | here | and | there | without any mark of an end at all ", "Junk&&& words.### Go*** on.$$$ ", "é ü. "]
+    values = HOSTILE + ["".join(rng.choice(s) for _ in range(rng.randint(0, 30))) for _ in range(40)] + [" lead" + "x y z " * 50 + "long " * 20]
+    want = brute_spans(values)
+    assert sum(bool(cut) for _, cut, _ in want.values()) > 5
     got = {r["doc_id"]: r for r in sentence_spans.without_repeats(docs(spark, values)).collect()}
-    for d, (n, cut, text) in brute_spans(values).items():
+    for d, (n, cut, text) in want.items():
         assert (got[d]["n_sentences"], got[d]["removed"]) == (n, cut)
         assert got[d]["text"] == (text if values[d] is not None else None)
 
 
+def test_passage_inside_other_text(spark):
+    """A passage of 52 words is found wherever it begins, also in text without sentence ends."""
+    rng = random.Random(5)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(rng.randint(1, 9)))
+    prose = lambda n: " ".join(word() + ("." if rng.random() < 0.1 else "") for _ in range(n))
+    list_ = lambda n: " ".join(word() + " |" for _ in range(n // 2))
+    for make in (prose, list_):
+        p = make(52)
+        values = [make(30 + i) + " " + p + " " + make(40 - i) for i in range(6)] + [make(90) for _ in range(20)]
+        got = {r["doc_id"]: r["n_removed"] for r in sentence_spans.without_repeats(docs(spark, values)).collect()}
+        assert [i for i, n in got.items() if n] and sorted(i for i, n in got.items() if n) == [1, 2, 3, 4, 5]
+
+
 def test_decontamination(spark, monkeypatch):
     items = ["The quick brown fox jumps over the lazy dog and runs away", "short one", None, "", "the QUICK brown fox jumps over the lazy dog and"]
     bench = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
