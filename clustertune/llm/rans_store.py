@@ -20,10 +20,12 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
+from clustertune.llm.common import releasing
 
 MAGIC = b"RNS1"
 PRECISION = 20  # bits of the frequency scale
@@ -34,7 +36,9 @@ CHECKPOINT = 128
 SEGMENT_IDS = 1_500_000
 PART_BYTES = 24_000_000
 END_ID = 2
-MAX_WORDS = 900_000
+MAX_WORDS = 900_000  # remembered by a worker; a matter of speed
+BATCH_DOCS = 2000
+FEW_SEGMENTS = 100_000  # offsets of 16 bytes each that may be broadcast
 MARKS = "\u00a7\u00b6\u00a4\u00a6\u00ac"  # candidates to part words by
 
 
@@ -91,26 +95,41 @@ def _encode_block(sym: np.ndarray, freq: np.ndarray, cum: np.ndarray, lanes: int
     return struct.pack("<II", len(body), zlib.crc32(body)) + body
 
 
-def _decode_block(body: memoryview, symbol_at: np.ndarray, freq: np.ndarray, cum: np.ndarray, part: int = 0) -> np.ndarray:
-    """Symbols of a block, from its checkpoint number ``part`` on."""
-    n, lanes, _, points = struct.unpack_from("<IIII", body, 0)
+def _decode_parts(bodies: list[memoryview], symbol_at: np.ndarray, freq: np.ndarray, cum: np.ndarray) -> list[np.ndarray]:
+    """Symbols of blocks of one lane count. Every part between two checkpoints of every block is decoded at the same
+    time: each starts from its own states and reads its own words."""
+    heads = [struct.unpack_from("<IIII", x, 0) for x in bodies]
+    lanes = heads[0][1]
     entry = 8 + 8 * lanes
-    words = np.frombuffer(body[16 + points * entry :], dtype="<u4").astype(np.uint64)
-    t0, at = struct.unpack_from("<II", body, 16 + part * entry)
-    x = np.frombuffer(body[16 + part * entry + 8 : 16 + (part + 1) * entry], dtype="<u8").astype(np.uint64)
-    steps = -(-n // lanes)
-    out = np.empty((steps - t0, lanes), dtype=np.int32)
-    slot_mask, scale, low, shift = np.uint64((1 << PRECISION) - 1), np.uint64(PRECISION), np.uint64(LOWEST), np.uint64(32)
-    for t in range(steps - t0):
-        slot = x & slot_mask
+    streams, states, at, todo, base = [], [], [], [], 0
+    for body, (n, _, written, points) in zip(bodies, heads):
+        steps = -(-n // lanes)
+        table = [struct.unpack_from("<II", body, 16 + k * entry) for k in range(points)]
+        for k, (t, word) in enumerate(table):
+            at.append(base + word)
+            todo.append((table[k + 1][0] if k + 1 < points else steps) - t)
+            states.append(np.frombuffer(body[16 + k * entry + 8 : 16 + (k + 1) * entry], dtype="<u8"))
+        streams.append(np.frombuffer(body[16 + points * entry :], dtype="<u4"))
+        base += written
+    words = np.append(np.concatenate(streams), np.uint32(0)).astype(np.uint64)
+    x, at, todo = np.stack(states).astype(np.uint64), np.array(at, dtype=np.int64), np.array(todo, dtype=np.int64)
+    out = np.empty((int(todo.max()), len(todo), lanes), dtype=np.int32)
+    mask, scale, low, shift = np.uint64((1 << PRECISION) - 1), np.uint64(PRECISION), np.uint64(LOWEST), np.uint64(32)
+    for t in range(len(out)):
+        slot = x & mask
         s = symbol_at[slot.astype(np.int64)]
         out[t] = s
         x = freq[s] * (x >> scale) + slot - cum[s]
-        need = np.flatnonzero(x < low)
-        if len(need):
-            x[need] = (x[need] << shift) | words[at : at + len(need)]
-            at += len(need)
-    return out.reshape(-1)[: n - t0 * lanes]
+        row, lane = np.nonzero((x < low) & (todo > t)[:, None])
+        if len(row):
+            taken = np.bincount(row, minlength=len(at))
+            x[row, lane] = (x[row, lane] << shift) | words[np.repeat(at - (np.cumsum(taken) - taken), taken) + np.arange(len(row))]
+            at += taken
+    each, k = [], 0
+    for n, _, _, points in heads:
+        each.append(np.concatenate([out[: todo[j], j].reshape(-1) for j in range(k, k + points)])[:n])
+        k += points
+    return each
 
 
 def encode_segment(ids: np.ndarray, lengths: np.ndarray) -> bytes:
@@ -141,29 +160,28 @@ def decode_segment(data: bytes) -> tuple[np.ndarray, np.ndarray]:
     freq = f.astype(np.uint64)
     cum = np.concatenate([[0], np.cumsum(f.astype(np.int64))[:-1]]).astype(np.uint64) if len(f) else freq
     symbol_at = np.repeat(np.arange(len(f), dtype=np.int32), f)
-    out = []
+    bodies = []
     for _ in range(n_blocks):
         size, crc = struct.unpack_from("<II", buf, at)
-        body = buf[at + 8 : at + 8 + size]
-        if zlib.crc32(body) != crc:
+        bodies.append(buf[at + 8 : at + 8 + size])
+        if zlib.crc32(bodies[-1]) != crc:
             raise ValueError("block checksum differs")
-        out.append(_decode_block(body, symbol_at, freq, cum))
         at += 8 + size
+    out = _decode_parts(bodies, symbol_at, freq, cum) if bodies else []
     ids = symbols[np.concatenate(out)] if out else np.empty(0, "<u4")
     if len(ids) != n:
         raise ValueError("segment length differs")
     return ids, lengths.astype(np.int64)
 
 
-class WordIds(dict):
-    """Stretch between spaces -> its ids as bytes. The tokenizer drops white space and nothing in it reaches across.
+class WordIds:
+    """The ids of stretches between spaces. The tokenizer drops white space and nothing in it reaches across.
 
     New stretches are tokenized many at a time, parted by a character that none of them holds and that is one
     token; stretches with special tokens, or for which there is no such character, are tokenized one by one.
     """
 
     def __init__(self, path: str):
-        super().__init__()
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -179,6 +197,8 @@ class WordIds(dict):
         self.marks = [(m, ids[1]) for m, ids in marks if len(ids) == 3]
 
         self.stops = self.learned([",", "."])
+        self.index: dict[str, int] = {}  # place in ``begin`` and ``end``, which delimit its ids in ``flat``
+        self.flat, self.begin, self.end = np.empty(0, self.dtype), np.empty(0, np.int64), np.empty(0, np.int64)
 
     def _ids(self, texts: list[str]) -> list[list[int]]:
         return [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
@@ -204,23 +224,41 @@ class WordIds(dict):
             out[w] = np.array(ids, dtype=self.dtype).tobytes()
         return out
 
-    def encode(self, texts: list[str], end: int) -> list[bytes]:
-        """Each text's ids and ``end``, packed."""
-        words = [t.replace("\n", " ").split(" ") if t else [] for t in texts]
-        missing = set().union(*words) - self.keys()
+    def _fresh(self, words: list[str]) -> list[bytes]:
+        """The ids of words that are not in the index."""
         # A full stop or comma after an ASCII letter is a token of its own: the word before it is looked up alone. Other
         # letters may gain a mark, which is no letter, when composed or lowered; it and the stop are then tokenized as one.
-        closed = [w for w in missing if w and w[-1] in self.stops and w[-2:-1].isascii() and w[-2:-1].isalpha()]
-        new = self.learned(list((missing.difference(closed) | {w[:-1] for w in closed}) - self.keys()))
-        self.update(new)
-        for w in closed:
-            new[w] = self[w] = self[w[:-1]] + self.stops[w[-1]]
-        stop = np.array([end], dtype=self.dtype).tobytes()
-        out = [b"".join(map(self.__getitem__, w)) + stop for w in words]
-        if len(self) > MAX_WORDS:
-            for w in new:
-                del self[w]
-        return out
+        closed = [bool(w) and w[-1] in self.stops and w[-2:-1].isascii() and w[-2:-1].isalpha() for w in words]
+        plain = {w[:-1] if c else w for w, c in zip(words, closed)}
+        new = self.learned([w for w in plain if w not in self.index])
+        for w in plain - new.keys():
+            k = self.index[w]
+            new[w] = self.flat[self.begin[k] : self.end[k]].tobytes()
+        return [new[w[:-1]] + self.stops[w[-1]] if c else new[w] for w, c in zip(words, closed)]
+
+    def encode(self, texts: pa.Array, end: int) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of all texts in their order, ``end`` after each, and each text's number of ids."""
+        parts = pc.split_pattern(pc.replace_substring(pc.fill_null(texts, ""), "\n", " "), " ")
+        coded = parts.flatten().dictionary_encode()
+        words, which = coded.dictionary.to_pylist(), coded.indices.to_numpy()
+        slots = np.fromiter((self.index.get(w, -1) for w in words), np.int64, len(words))
+        missing = np.flatnonzero(slots < 0)
+        known, flat, begin, stop = len(self.begin), self.flat, self.begin, self.end
+        if len(missing):
+            new = self._fresh([words[i] for i in missing.tolist()])
+            sizes = np.fromiter(map(len, new), np.int64, len(new)) // self.dtype.itemsize
+            ends = len(flat) + np.cumsum(sizes)
+            slots[missing] = known + np.arange(len(missing))
+            flat = np.concatenate([flat, np.frombuffer(b"".join(new), self.dtype)])
+            begin, stop = np.concatenate([begin, ends - sizes]), np.concatenate([stop, ends])
+            if len(stop) <= MAX_WORDS:
+                self.index.update(zip((words[i] for i in missing.tolist()), range(known, len(stop))))
+                self.flat, self.begin, self.end = flat, begin, stop
+        size = (stop - begin)[slots][which]
+        upto = np.cumsum(size)
+        ids = flat[np.repeat(begin[slots][which] - upto + size, size) + np.arange(upto[-1] if len(upto) else 0)]
+        text_end = np.concatenate([[0], upto])[np.cumsum(parts.value_lengths().to_numpy())]
+        return np.insert(ids, text_end, end), np.diff(np.concatenate([[0], text_end])) + 1
 
 
 _WORDS: dict[str, WordIds] = {}
@@ -244,24 +282,25 @@ def segments(df: DataFrame, path: str, end: int = END_ID, id_col: str = "doc_id"
         docs, held, lengths, size, seg, part = [], [], [], 0, 0, -1
 
         def flush():
-            ids = np.frombuffer(b"".join(held), dtype=known.dtype)
+            ids = np.concatenate(held)
+            own = pa.concat_arrays(docs)
             return pa.RecordBatch.from_arrays(
-                [pa.array([part], pa.int32()), pa.array([seg], pa.int32()), pa.array([len(docs)], pa.int64()), pa.array([len(ids)], pa.int64()), pa.array([docs], pa.list_(pa.int64())), pa.array([encode_segment(ids, np.array(lengths, dtype=np.int64))], pa.binary())],
+                [pa.array([part], pa.int32()), pa.array([seg], pa.int32()), pa.array([len(own)], pa.int64()), pa.array([len(ids)], pa.int64()), pa.ListArray.from_arrays([0, len(own)], own).cast(pa.list_(pa.int64())), pa.array([encode_segment(ids, np.concatenate(lengths))], pa.binary())],
                 ["part", "seg", "n_docs", "n_ids", "doc_ids", "payload"],
             )
 
-        for b in batches:
-            for lo in range(0, b.num_rows, 1000):
-                c = b.slice(lo, 1000)
+        for b in releasing(batches):
+            for lo in range(0, b.num_rows, BATCH_DOCS):
+                c = b.slice(lo, BATCH_DOCS)
                 part = c.column(2)[0].as_py()
-                for d, ids in zip(c.column(0).to_pylist(), known.encode(c.column(1).to_pylist(), end)):
-                    docs.append(d)
-                    held.append(ids)
-                    lengths.append(len(ids) // known.dtype.itemsize)
-                    size += lengths[-1]
-                    if size >= SEGMENT_IDS:
-                        yield flush()
-                        docs, held, lengths, size, seg = [], [], [], 0, seg + 1
+                ids, own = known.encode(c.column(1), end)
+                docs.append(c.column(0))
+                held.append(ids)
+                lengths.append(own)
+                size += len(ids)
+                if size >= SEGMENT_IDS:
+                    yield flush()
+                    docs, held, lengths, size, seg = [], [], [], 0, seg + 1
         if docs:
             yield flush()
 
@@ -274,15 +313,13 @@ def write(df: DataFrame, path: str, out: str, **kw) -> None:
 
 def read(spark: SparkSession, stored: DataFrame) -> DataFrame:
     """Per document of a segment dataset: doc_id, start, n_tokens, ids_crc32 and its ids."""
-    parts = {r["part"]: r["n"] for r in stored.groupBy("part").agg(F.sum("n_ids").alias("n")).collect()}  # a row per file part
-    before, at = [], 0
-    for p in sorted(parts):
-        before.append((p, at))
-        at += parts[p]
-    starts = spark.createDataFrame(before, "part int, _before long")
-    within = F.sum("n_ids").over(Window.partitionBy("part").orderBy("seg")) - F.col("n_ids")
-    offsets = stored.select("part", "seg", within.alias("_within")).join(starts, "part").select("part", "seg", (F.col("_before") + F.col("_within")).alias("_start"))
-    rows = stored.join(F.broadcast(offsets), ["part", "seg"]) if len(parts) <= 100_000 else stored.join(offsets, ["part", "seg"])
+    each = stored.select("part", "seg", "n_ids", F.shiftright("part", 10).alias("_g"))
+    far = Window.orderBy("_g").rowsBetween(Window.unboundedPreceding, -1)  # a row per 1,024 file parts
+    before = each.groupBy("_g").agg(F.sum("n_ids").alias("_n")).select("_g", F.coalesce(F.sum("_n").over(far), F.lit(0)).alias("_before"))
+    within = F.sum("n_ids").over(Window.partitionBy("_g").orderBy("part", "seg")) - F.col("n_ids")
+    offsets = each.withColumn("_within", within).join(before, "_g").select("part", "seg", (F.col("_before") + F.col("_within")).alias("_start"))
+    few = stored.count() <= FEW_SEGMENTS
+    rows = stored.join(F.broadcast(offsets) if few else offsets, ["part", "seg"])
 
     def decode(batches):
         for b in batches:

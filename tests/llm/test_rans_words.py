@@ -1,6 +1,7 @@
 """Word ids before full stops and commas against the tokenizer on whole texts."""
 
 import numpy as np
+import pyarrow as pa
 from clustertune import _tokenizer_assets as P
 
 from clustertune.llm import rans_store
@@ -11,5 +12,6 @@ def test_letters_that_decompose_before_stops():
     letters = [chr(c) for lo, hi in ((0x958, 0x95F), (0x9DC, 0x9DD), (0x9DF, 0x9DF), (0xA33, 0xA36), (0xA59, 0xA5E), (0xFB1D, 0xFB4E)) for c in range(lo, hi + 1)]
     letters += list("azAZéßİΣ中") + ["é"]
     texts = [f"पहा{x}{stop} a{x}{stop} {x}{stop}" for x in letters for stop in ",."]
-    for t, raw in zip(texts, words.encode(texts, 2)):
-        assert np.frombuffer(raw, words.dtype).tolist() == [*words.tokenizer.encode(t, add_special_tokens=False).ids, 2], t
+    ids, sizes = words.encode(pa.array(texts), 2)
+    for t, own in zip(texts, np.split(ids, np.cumsum(sizes)[:-1])):
+        assert own.tolist() == [*words.tokenizer.encode(t, add_special_tokens=False).ids, 2], t

@@ -75,18 +75,25 @@ def test_rans_checkpoint():
     sym = np.random.default_rng(1).integers(0, 50, 100_000)
     f = rans_store.scaled(np.bincount(sym).astype(float))
     freq, cum = f.astype(np.uint64), np.concatenate([[0], np.cumsum(f)[:-1]]).astype(np.uint64)
-    body = memoryview(rans_store._encode_block(sym, freq, cum, 256))[8:]
     at = np.repeat(np.arange(50), f)
-    part = rans_store._decode_block(body, at, freq, cum, 1)
-    assert (part == sym[rans_store.CHECKPOINT * 256 :]).all()
+    blocks = [sym[:70_000], sym[70_000:70_300], sym[70_300:]]
+    bodies = [memoryview(rans_store._encode_block(x, freq, cum, 256))[8:] for x in blocks]
+    assert [rans_store.struct.unpack_from("<IIII", b, 0)[3] for b in bodies] == [3, 1, 1]  # parts, decoded side by side
+    assert all((a == b).all() for a, b in zip(rans_store._decode_parts(bodies, at, freq, cum), blocks))
 
 
-def test_rans_store(spark, tmp_path):
+def test_rans_store(spark, tmp_path, monkeypatch):
     path = P.path("word_bpe_49k.json")
     words = rans_store.WordIds(path)
     out = f"file://{tmp_path}/t"
     rans_store.write(docs(spark, ALL), path, out, part_bytes=4000)
-    got = rans_store.read(spark, spark.read.parquet(out)).orderBy("doc_id").collect()
+    stored = spark.read.parquet(out)
+    got = rans_store.read(spark, stored).orderBy("doc_id").collect()
+    monkeypatch.setattr(rans_store, "FEW_SEGMENTS", 0)
+    assert rans_store.read(spark, stored).orderBy("doc_id").collect() == got
+    empty = f"file://{tmp_path}/e"
+    rans_store.write(docs(spark, []).limit(0), path, empty)
+    assert rans_store.read(spark, spark.read.parquet(empty)).count() == 0
     start = 0
     assert len(got) == len(ALL)
     for r, t in zip(got, ALL):
@@ -232,13 +239,13 @@ def test_sentence_spans(spark):
 
 
 def test_passage_inside_other_text(spark):
-    """A passage of 52 words is found wherever it begins, also in text without sentence ends."""
+    """A passage of 70 words is found wherever it begins, also in text without sentence ends."""
     rng = random.Random(5)
     word = lambda: "".join(rng.choice("abcdefgh") for _ in range(rng.randint(1, 9)))
     prose = lambda n: " ".join(word() + ("." if rng.random() < 0.1 else "") for _ in range(n))
     list_ = lambda n: " ".join(word() + " |" for _ in range(n // 2))
     for make in (prose, list_):
-        p = make(52)
+        p = make(70)
         values = [make(30 + i) + " " + p + " " + make(40 - i) for i in range(6)] + [make(90) for _ in range(20)]
         got = {r["doc_id"]: r["n_removed"] for r in sentence_spans.without_repeats(docs(spark, values)).collect()}
         assert [i for i, n in got.items() if n] and sorted(i for i, n in got.items() if n) == [1, 2, 3, 4, 5]
