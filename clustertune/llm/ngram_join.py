@@ -2,8 +2,8 @@
 
 The n-grams' global order (their hashes, very frequent ones last) is cut into fragments. Candidates come from
 prefixes in that order; a candidate pair's overlap is counted fragment by fragment, and the partial counts are
-summed per pair and compared with the threshold. Nothing is approximate: every pair that reaches the
-threshold shares an n-gram of both prefixes.
+summed per pair and compared with the threshold. No pair is left out: every pair that reaches the threshold shares an n-gram of both prefixes. N-grams
+are told apart by 64-bit hashes, scrambled word by word; sets are equal if 128-bit digests of all their hashes are.
 
 1. Texts with equal n-gram sets form a class; only one text of a class goes on.
 2. Sets that link share several n-grams of their (slightly lengthened) hash prefixes. Classes that share
@@ -30,7 +30,7 @@ import functools
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from clustertune.llm.common import release_memory, releasing, saved
@@ -41,7 +41,7 @@ FRAGMENTS = 8  # of a set when partial overlaps are counted
 HEAVY = 200_000  # n-grams moved to the end of the order; their number is a matter of speed, not of results
 HEAVY_FROM = 8
 HUBS = (1, 4, 16, 0)
-FEW = 200_000  # ids of 8 bytes that may be broadcast
+FEW = 1_000_000  # rows of a few numbers that may be broadcast; more are joined by a shuffle
 PART_HASHES = 150_000
 
 
@@ -59,6 +59,12 @@ def _shingler(words: int, salt: int) -> Shingler:
     return Shingler(words, salt)
 
 
+def small(df: DataFrame) -> DataFrame:
+    """``df``, to be broadcast if it is counted and small. The choice isn't left to the optimizer, which would shuffle
+    whole texts to spare a few MB of keys."""
+    return F.broadcast(df) if df.count() <= FEW else df
+
+
 def _texts(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return df.select(F.col(id_col).alias("_id"), F.xxhash64(F.col(id_col), F.col(text_col)).alias("_k"), F.col(text_col).alias("_t"))
 
@@ -229,10 +235,9 @@ def _segments(left: DataFrame, words: int, salt: int) -> DataFrame:
 
 def compared(pairs: DataFrame, segments: DataFrame, sizes: DataFrame) -> DataFrame:
     """The pairs ``_a, _c`` with their overlap ``_o`` and whether they link, ``_ok``: partial overlaps by fragment,
-    summed per pair. Where few classes take part (counted first), the others' segments stay out of the shuffle."""
+    summed per pair. Segments of classes in no pair stay out of the shuffle."""
     ids = pairs.select(F.col("_a").alias("_g")).unionByName(pairs.select(F.col("_c").alias("_g"))).distinct()
-    if ids.count() <= FEW:
-        segments = segments.join(F.broadcast(ids), "_g", "left_semi")
+    segments = segments.join(small(ids), "_g", "left_semi")
     one = segments.select(F.col("_g").alias("_a"), F.col("_f").alias("_fc"), F.col("_x").alias("_xa"))
     two = segments.select(F.col("_g").alias("_c"), F.col("_f").alias("_fc"), F.col("_x").alias("_xc"))
     part = pairs.join(one, "_a").join(two, ["_c", "_fc"], "left")
@@ -284,23 +289,17 @@ def _possible(n, o, i, other_n, other_o, other_i):
 def _with_hubs(opened: DataFrame, hubs: int) -> DataFrame:
     """Pairs of each member outside its bucket's largest component (all members at first) and the ``hubs`` members
     that are in most buckets: copies of one text differ from each other but agree with the text they were made from."""
-    h = F.struct((-F.col("_w")).alias("w"), F.col("_g").alias("g"), F.col("_l").alias("l"), F.col("_n").alias("n"), F.col("_ho").alias("o"), F.col("_i").alias("i"))
+    h = F.struct(F.col("_g").alias("g"), F.col("_l").alias("l"), F.col("_n").alias("n"), F.col("_ho").alias("o"), F.col("_i").alias("i"))
     first = hubs == 1
-    best = opened.groupBy("_b").agg(F.array(F.min(h)).alias("_s")) if first else _least(opened, h, hubs)
-    pairs = opened.where(F.lit(first) | (F.col("_l") != F.col("_big"))).join(best, "_b").select("_b", "_g", "_l", "_n", "_ho", "_i", F.explode("_s").alias("h"))
+    place = F.row_number().over(Window.partitionBy("_b").orderBy(F.desc("_w"), "_g"))  # limited before its shuffle
+    best = opened.withColumn("_place", place).where(F.col("_place") <= hubs).select("_b", h.alias("h"))
+    pairs = opened.where(F.lit(first) | (F.col("_l") != F.col("_big"))).join(best, "_b")
     pairs = pairs.where(F.col("_l") != F.col("h.l"))
     if not first:
         pairs = pairs.where(_near_size(F.col("_n"), F.col("h.n")) & _possible(F.col("_n"), F.col("_ho"), F.col("_i"), F.col("h.n"), F.col("h.o"), F.col("h.i")))
     return pairs.select(F.least("_g", F.col("h.g")).alias("_a"), F.greatest("_g", F.col("h.g")).alias("_c")).distinct()
 
 
-def _least(opened: DataFrame, h, hubs: int) -> DataFrame:
-    """The ``hubs`` least structs ``h`` of each bucket: of slices by salt first, so that no task gathers a large bucket."""
-    salted = opened.withColumn("_salt", F.pmod(F.xxhash64("_g"), F.lit(64)))
-    some = salted.groupBy("_b", "_salt").agg(F.slice(F.array_sort(F.collect_list(h)), 1, hubs).alias("_s"))
-    return some.groupBy("_b").agg(F.slice(F.array_sort(F.flatten(F.collect_list("_s"))), 1, hubs).alias("_s"))
-
-
 def _all_left(opened: DataFrame) -> DataFrame:
     """Pairs of each member outside its bucket's largest component and every member of another component, unless
     their overlaps with the bucket's hub rule the pair out."""
@@ -350,13 +349,12 @@ def _linked(df: DataFrame, id_col: str, text_col: str, words: int) -> tuple[Data
     shared = met.groupBy("_g").agg(F.sum("_c").alias("_c"))
     few = F.floor(F.ceil(F.col("_n") * SIMILAR[0] / SIMILAR[1]) / 12) + 1  # least_shared(_n)
     sizes = saved(sets.join(shared, "_g").where(F.col("_c") >= few).select("_g", "_k", "_n"), "sizes")
-    one = texts.join(sizes.select("_k", F.col("_g").alias("_own")), "_k").select("_own", "_k", "_t")
+    one = texts.join(small(sizes.select("_k", F.col("_g").alias("_own"))), "_k").select("_own", "_k", "_t")
     left = saved(one.dropDuplicates(["_own"]).select(F.col("_own").alias("_id"), "_k", "_t"), "left")
     members = _buckets(left, _frequent(left, words, salt, int(total // (10 * PART_HASHES)) + 8), words, salt)
     weight = members.groupBy("_g").agg(F.count(F.lit(1)).alias("_w"))
     members = saved(members.join(sizes.select("_g", "_n"), "_g").join(weight, "_g"), "members")
-    wanted = members.select(F.col("_g").alias("_id")).distinct()
-    segments = saved(_segments(left.join(wanted, "_id", "left_semi").select("_id", "_k", "_t"), words, salt), "segments")
+    segments = saved(_segments(left, words, salt), "segments")
     state = df.sparkSession.createDataFrame([], "_g long, _l long")
     members, tried = members.withColumn("_ho", F.lit(None).cast("long")), None
     for hubs in HUBS:  # the last, 0, compares whatever is left
@@ -382,17 +380,14 @@ def _linked(df: DataFrame, id_col: str, text_col: str, words: int) -> tuple[Data
 def one_of_each(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row of each group of near duplicates: the one with the least id, null ids last; among rows of that id, which
     may be repeated, the one with the least hash. Rows without n-grams are in no group, so all of them stay."""
-    rows = _labelled(*_rows_and_state(df, id_col, text_col))
-    times = rows.where("_n > 0").groupBy("_l", "_id", "_k").agg(F.count(F.lit(1)).alias("_z"))
-    first = times.groupBy("_l").agg(F.min(F.struct(F.col("_id").isNull().alias("none"), F.col("_id").alias("id"), F.col("_k").alias("k"), F.col("_z").alias("z"))).alias("_s"))
-    alone = rows.where("_n = 0").select("_id", "_k", F.lit(1).cast("long").alias("z"))
-    keep = saved(first.select("_s.id", "_s.k", "_s.z").unionByName(alone.toDF("id", "k", "z")).toDF("_keep", "_keep_k", "_keep_z"), "kept")
-
-    def matching(kept: DataFrame) -> DataFrame:
-        return df.join(kept, (F.xxhash64(F.col(id_col), F.col(text_col)) == F.col("_keep_k")) & F.col(id_col).eqNullSafe(F.col("_keep")), "left_semi")
-
-    out, several = matching(keep.where("_keep_z = 1")), keep.where("_keep_z > 1")
-    return out if several.isEmpty() else out.unionByName(matching(several).dropDuplicates([id_col, text_col]))
+    rows = _labelled(*_rows_and_state(df, id_col, text_col)).where("_n > 0")
+    times = saved(rows.groupBy("_l", "_id", "_k").agg(F.count(F.lit(1)).alias("_z")), "times")
+    best = times.groupBy("_l").agg(F.min(F.struct(F.col("_id").isNull().alias("none"), F.col("_id").alias("id"), F.col("_k").alias("k"))).alias("_s"))
+    chosen = (F.col("_s.k") == F.col("_k")) & F.col("_s.id").eqNullSafe(F.col("_id"))
+    times = saved(times.join(best, "_l").select(F.col("_id").alias("_own"), F.col("_k").alias("_own_k"), "_z", chosen.alias("_chosen")).where("_z > 1 or not _chosen"), "copies")
+    same = (F.xxhash64(F.col(id_col), F.col(text_col)) == F.col("_own_k")) & F.col(id_col).eqNullSafe(F.col("_own"))
+    out, several = df.join(small(times), same, "left_anti"), times.where("_chosen")
+    return out if several.isEmpty() else out.unionByName(df.join(small(several), same, "left_semi").dropDuplicates([id_col, text_col]))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
