@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 from clustertune.functions.vectors import l2, l2_sq
 from clustertune.operators.centers import centers_df
 
+PAIRWISE = 20_000
+
 
 def label_clusters(assignment: DataFrame, labels: DataFrame) -> DataFrame:
     """``cid, class, votes``: each cluster's majority class, the smaller class on a tie."""
@@ -49,6 +51,12 @@ def davies_bouldin(assignment: DataFrame, centers: np.ndarray) -> DataFrame:
     return r.groupBy("a.cid").agg(F.max("r").alias("m")).agg(F.avg("m").alias("davies_bouldin"))
 
 
+def few_enough(pts: DataFrame) -> None:
+    """The pairwise forms compare all pairs, so they are for small tables only."""
+    if pts.limit(PAIRWISE + 1).count() > PAIRWISE:
+        raise ValueError(f"more than {PAIRWISE} points are too many for all pairs; use the scalable form")
+
+
 def dunn(pts: DataFrame, assignment: DataFrame, centers: np.ndarray, form: str = "pairwise") -> DataFrame:
     """``pairwise``: exact, for tables of a few thousand points; ``centroid``: least distance of centres over twice the largest radius."""
     if form == "centroid":
@@ -56,6 +64,7 @@ def dunn(pts: DataFrame, assignment: DataFrame, centers: np.ndarray, form: str =
         used = c.join(assignment.select("cid").distinct(), "cid")
         gap = used.alias("a").join(F.broadcast(used.alias("b")), F.col("a.cid") < F.col("b.cid")).agg(F.min(l2(F.col("a.center"), F.col("b.center"))).alias("gap"))
         return gap.join(assignment.agg((2 * F.max("dist")).alias("width"))).select(F.try_divide("gap", "width").alias("dunn"))
+    few_enough(pts)
     p = pts.select("point_id", "features").join(assignment.select("point_id", "cid"), "point_id")
     a, b = p.alias("a"), p.alias("b")
     pair = a.join(b, F.col("a.point_id") < F.col("b.point_id")).select((F.col("a.cid") == F.col("b.cid")).alias("same"), l2_sq(F.col("a.features"), F.col("b.features")).alias("q"))
@@ -71,6 +80,7 @@ def silhouette(pts: DataFrame, assignment: DataFrame, form: str = "exact") -> Da
 
         v = ClusteringEvaluator(featuresCol="v", predictionCol="cid").evaluate(p.select("cid", array_to_vector("features").alias("v")))
         return pts.sparkSession.createDataFrame([(float(v),)], "silhouette double")
+    few_enough(pts)
     a, b = p.alias("a"), p.alias("b")
     near = a.join(b, F.col("a.point_id") != F.col("b.point_id")).groupBy(F.col("a.point_id").alias("point_id"), F.col("a.cid").alias("own"), F.col("b.cid").alias("other")).agg(F.avg(l2(F.col("a.features"), F.col("b.features"))).alias("m"))
     s = near.groupBy("point_id").agg(F.min(F.when(F.col("own") == F.col("other"), F.col("m"))).alias("a"), F.min(F.when(F.col("own") != F.col("other"), F.col("m"))).alias("b"))

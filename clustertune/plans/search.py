@@ -4,16 +4,22 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass
 
 import numpy as np
+from pyspark import inheritable_thread_target
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from clustertune.operators import assign as A
 from clustertune.operators import centers as C
 from clustertune.operators import kernels
+from clustertune.operators import metrics as M
 from clustertune.plans.local import ABLATIONS, FAST, NONE, PAPER, Artifact, LocalData, Policy, classification_error, hashed, internal_metrics, run_trial
+from clustertune.plans.scaled import Config, SparkTrials, trials  # noqa: F401
 
-Config = tuple[int, int]
+Trials = LocalData | SparkTrials
 
 
 def feature_sets(most: int, least: int = 2, step: int = 1) -> list[int]:
@@ -46,8 +52,11 @@ def pick_source(done: dict[Config, list[Artifact]], cfg: Config, steps: tuple[in
     return done[best]
 
 
-def run_config(data: LocalData, cfg: Config, policy: Policy, source: list[Artifact] | None, seed: int = 42, max_iter: int = 100) -> list[Artifact]:
-    """All folds of a config. Start centres come from an earlier fold, the filter's state from the source's same fold."""
+def run_config(data: Trials, cfg: Config, policy: Policy, source: list[Artifact] | None, seed: int = 42, max_iter: int = 100, ahead: list[Config] = ()) -> list[Artifact]:
+    """All folds of a config. Start centres come from an earlier fold, the filter's state from the source's same fold.
+    ``ahead``: configs that may have this one as their source; a scan of a distributed trial also begins those."""
+    if isinstance(data, SparkTrials):
+        return data.run_config(cfg, policy, source, seed, max_iter, ahead)
     out: list[Artifact] = []
     for f in range(data.folds):
         sibling = None if not out else out[0] if policy.centers_cv == "star" else out[-1]
@@ -61,11 +70,13 @@ def summary(arts: list[Artifact]) -> dict:
     return {"d": arts[0].d, "k": arts[0].k, **{x: sum(a.log[x] for a in arts) for x in keys}, "error": float(np.mean([a.log["error"] for a in arts]))}
 
 
-def uniform_search(data: LocalData, ds: list[int], ks: list[int], policy: Policy = NONE, seed: int = 42, max_iter: int = 100, done: set[Config] = frozenset()) -> list[dict]:
+def uniform_search(data: Trials, ds: list[int], ks: list[int], policy: Policy = NONE, seed: int = 42, max_iter: int = 100, done: set[Config] = frozenset()) -> list[dict]:
     """Every config, from the largest d and k down; ``done``: configs to leave out on resuming."""
     kept: dict[Config, list[Artifact]] = {}
     log = []
-    for row in reuse_plan(ds, ks):
+    plan = reuse_plan(ds, ks)
+    alone_k = policy.filter_fs and not policy.filter_k or policy.centers_fs and not policy.centers_k
+    for row in plan:
         cfg = (row["d"], row["k"])
         if cfg in done:
             continue
@@ -74,7 +85,8 @@ def uniform_search(data: LocalData, ds: list[int], ks: list[int], policy: Policy
             src = next((kept[c] for c in kept if c[1] == cfg[1] and c[0] > cfg[0]), None)
         if policy.centers_fs and not policy.centers_k and row["reuse_kind"] == "k":
             src = next((kept[c] for c in kept if c[1] == cfg[1] and c[0] > cfg[0]), None)
-        arts = run_config(data, cfg, policy, src, seed, max_iter)
+        coming = [(r["d"], r["k"]) for r in plan if (r["src_d"], r["src_k"]) == cfg or (alone_k and r["k"] == cfg[1] and r["d"] < cfg[0])]
+        arts = run_config(data, cfg, policy, src, seed, max_iter, [c for c in coming if c not in done])
         kept[cfg] = arts
         log.append(summary(arts) | {"policy": policy.name, "reuse_kind": row["reuse_kind"] if src else "none"})
         for c in [c for c in kept if c[0] > min(x for x in ds if x > cfg[0])] if cfg[0] < max(ds) else []:
@@ -92,7 +104,7 @@ def objective(rows: list[dict], threshold: float) -> dict:
     return max(rows, key=lambda r: (*score(r["error"], r["k"], threshold), -r["d"]))
 
 
-def hill_climb(data: LocalData, ds: list[int], ks: list[int], threshold: float, policy: Policy = NONE, seed: int = 1, max_configs: int = 200, max_iter: int = 100) -> tuple[dict, list[dict]]:
+def hill_climb(data: Trials, ds: list[int], ks: list[int], threshold: float, policy: Policy = NONE, seed: int = 1, max_configs: int = 200, max_iter: int = 100) -> tuple[dict, list[dict]]:
     """Stochastic hill climbing on the lattice; restarts at an untested config; stops at the budget or when all are tested."""
     grid = [(d, k) for d in ds for k in ks]
     step, done, trace = (max(1, ds[1] - ds[0]) if len(ds) > 1 else 1, max(1, ks[1] - ks[0]) if len(ks) > 1 else 1), {}, []
@@ -100,7 +112,8 @@ def hill_climb(data: LocalData, ds: list[int], ks: list[int], threshold: float,
 
     def test(cfg, moved):
         src = pick_source(done, cfg, step)
-        arts = run_config(data, cfg, policy, src, max_iter=max_iter)
+        beside = [c for c in grid if c not in done and c != cfg and abs(ds.index(c[0]) - ds.index(cfg[0])) + abs(ks.index(c[1]) - ks.index(cfg[1])) == 1]
+        arts = run_config(data, cfg, policy, src, max_iter=max_iter, ahead=beside)
         done[cfg] = arts
         row = summary(arts) | {"policy": policy.name, "step": len(trace), "moved": moved}
         trace.append(row)
@@ -189,21 +202,29 @@ def one_step_curve(data: LocalData, d: int, ks: list[int], seed_centers: np.ndar
     return out[::-1]
 
 
-def two_phase(data: LocalData, ds: list[int], ks: list[int], policy: Policy = PAPER, tol: float = 0.005, seed: int = 42, max_iter: int = 100, how: str = "linear") -> tuple[list[dict], dict]:
+def two_phase(data: Trials, ds: list[int], ks: list[int], policy: Policy = PAPER, tol: float = 0.005, seed: int = 42, max_iter: int = 100, how: str = "linear") -> tuple[list[dict], dict]:
     """The error surface by a cheap sketch, full trials where its shape is critical, and interpolation elsewhere."""
     began = time.perf_counter()
     surface, log, selected = [], [], 0
     ks = sorted(ks)
-    seed_trial = run_trial(data, max(ds), max(ks), 0, policy, seed=seed, max_iter=max_iter)
-    sketch_evals, above, base = 0, None, seed_trial.centers
-    for d in sorted(ds, reverse=True):
-        sketch = one_step_curve(data, d, ks, base)
+    down = sorted(ds, reverse=True)
+    if isinstance(data, SparkTrials):
+        seed_trial = data.seed_trial((max(ds), max(ks)), policy, seed, max_iter)
+        sketches = data.one_step_curves(down, ks, seed_trial.centers)
+    else:
+        seed_trial = run_trial(data, max(ds), max(ks), 0, policy, seed=seed, max_iter=max_iter)
+        sketches = {d: one_step_curve(data, d, ks, seed_trial.centers) for d in down}
+    sketch_evals, above = 0, None
+    for d in down:
+        sketch = sketches[d]
         sketch_evals += sum(r["evals"] for r in sketch)
         chosen = select_ks(ks, [r["error"] for r in sketch], tol)
         selected += len(chosen)
         measured, source, first = {}, above, None
         for k in sorted(chosen, reverse=True):
-            arts = run_config(data, (d, k), policy, source, seed, max_iter)
+            coming = [(d, max(x for x in chosen if x < k))] if k > min(chosen) else []
+            coming += [(x, k) for x in down[down.index(d) + 1 : down.index(d) + 2]] if k == max(ks) else []
+            arts = run_config(data, (d, k), policy, source, seed, max_iter, coming)
             first = first or arts
             source = arts
             row = summary(arts)
@@ -248,36 +269,59 @@ def schedule(ds: list[int], ks: list[int], n: int, keep_features: bool = True) -
     return sorted(rows, key=lambda r: (r["lane"], -r["d"], -r["k"]))
 
 
-def run_lanes(spark: SparkSession, data: LocalData, ds: list[int], ks: list[int], n: int, policy: Policy, seed: int = 42, max_iter: int = 100) -> DataFrame:
-    """A parallel uniform search: each lane is one task; the data travel as one broadcast of checked size."""
+def _lane(data: Trials, plan: list[dict], lane: int, policy: Policy, seed: int, max_iter: int) -> list[tuple]:
+    own, kept, rows = [r for r in plan if r["lane"] == lane], {}, []
+    for r in own:
+        cfg = (r["d"], r["k"])
+        arts = run_config(data, cfg, policy, kept.get((r["src_d"], r["src_k"])), seed, max_iter, [(x["d"], x["k"]) for x in own if (x["src_d"], x["src_k"]) == cfg])
+        kept[cfg] = arts
+        s = summary(arts)
+        rows.append((lane, *cfg, s["iters"], s["evals_first"] + s["evals_later"], s["skipped"], s["seconds"], s["error"]))
+    return rows
+
+
+def run_lanes(spark: SparkSession, data: Trials, ds: list[int], ks: list[int], n: int, policy: Policy, seed: int = 42, max_iter: int = 100) -> DataFrame:
+    """A parallel uniform search. Data of one process travel as one broadcast of checked size, and each lane is one task;
+    of a distributed table each lane is a thread of the driver, and the lanes' scans run side by side on the cluster."""
     plan = schedule(ds, ks, n)
-    shared = spark.sparkContext.broadcast(data)
     names = ["lane", "d", "k", "iters", "evals", "skipped", "seconds", "error"]
+    schema = "lane long, d int, k int, iters long, evals long, skipped long, seconds double, error double"
+    if isinstance(data, SparkTrials):
+        run_lane = inheritable_thread_target(spark)(lambda lane: _lane(data, plan, lane, policy, seed, max_iter))
+        with ThreadPoolExecutor(n) as pool:
+            return spark.createDataFrame([r for rows in pool.map(run_lane, range(n)) for r in rows], schema)
+    shared = spark.sparkContext.broadcast(data)
 
     def run(batches):
         import pandas as pd
 
         for b in batches:
             for lane in b["lane"]:
-                kept, rows = {}, []
-                for r in (r for r in plan if r["lane"] == lane):
-                    arts = run_config(shared.value, (r["d"], r["k"]), policy, kept.get((r["src_d"], r["src_k"])), seed, max_iter)
-                    kept[r["d"], r["k"]] = arts
-                    s = summary(arts)
-                    rows.append((lane, r["d"], r["k"], s["iters"], s["evals_first"] + s["evals_later"], s["skipped"], s["seconds"], s["error"]))
-                yield pd.DataFrame(rows, columns=names)
+                yield pd.DataFrame(_lane(shared.value, plan, lane, policy, seed, max_iter), columns=names)
+
+    return spark.range(0, n, 1, n).withColumnRenamed("id", "lane").mapInPandas(run, schema)
+
 
-    return spark.range(0, n, 1, n).withColumnRenamed("id", "lane").mapInPandas(run, "lane long, d int, k int, iters long, evals long, skipped long, seconds double, error double")
+def _internal(data: Trials, art: Artifact) -> dict[str, float]:
+    """Internal metrics of a trial on all points; the scalable forms on a distributed table."""
+    if isinstance(data, LocalData):
+        return internal_metrics(data.x[:, : art.d], art.state[0], art.centers)
+    pts = data.pts.select("point_id", F.slice("features", 1, art.d).alias("features"))
+    own = A.assign_exact(pts, art.centers)
+    return {
+        "wcss": M.wcss(own).agg(F.sum("wcss")).first()[0], "davies_bouldin": M.davies_bouldin(own, art.centers).first()[0],
+        "dunn": M.dunn(pts, own, art.centers, "centroid").first()[0], "silhouette": M.silhouette(pts, own, "squared").first()[0],
+    }
 
 
-def quality_study(data: LocalData, d: int, k: int, runs: int, policy: Policy = PAPER, max_iter: int = 100) -> dict:
+def quality_study(data: Trials, d: int, k: int, runs: int, policy: Policy = PAPER, max_iter: int = 100) -> dict:
     """Seed-averaged metrics with centre reuse against those without, and their percent errors."""
     sums: dict[str, dict[str, float]] = {"with": {}, "without": {}}
     for seed in range(runs):
         for name, p in (("with", policy), ("without", NONE)):
             source = run_config(data, (d, k + max(2, k // 4)), p, None, seed, max_iter) if name == "with" else None
             arts = run_config(data, (d, k), p, source, seed, max_iter)
-            row = {"error": float(np.mean([a.log["error"] for a in arts]))} | internal_metrics(data.x[:, :d], arts[-1].state[0], arts[-1].centers)
+            row = {"error": float(np.mean([a.log["error"] for a in arts]))} | _internal(data, arts[-1])
             for m, v in row.items():
                 sums[name][m] = sums[name].get(m, 0.0) + v / runs
     return {m: {"with": sums["with"][m], "without": w, "percent_error": 100 * (sums["with"][m] - w) / w if w else None} for m, w in sums["without"].items()}
@@ -308,7 +352,7 @@ class Stepwise:
         return own
 
 
-def speedups(data: LocalData, ds: list[int], ks: list[int], seed: int = 42, max_iter: int = 100) -> dict[str, dict]:
+def speedups(data: Trials, ds: list[int], ks: list[int], seed: int = 42, max_iter: int = 100) -> dict[str, dict]:
     """The ablation: each technique alone and all together against no reuse, by seconds and evaluations."""
     logs = {p.name: uniform_search(data, ds, ks, p, seed, max_iter) for p in (NONE, *ABLATIONS.values(), PAPER, FAST)}
     tot = lambda name, *keys: sum(r[x] for r in logs[name] for x in keys)
