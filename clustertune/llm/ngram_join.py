@@ -98,6 +98,14 @@ def least_shared(n: int) -> int:
     return spare(required(n)) + 1
 
 
+def _fragment(h: np.ndarray, fragments: int) -> tuple[np.ndarray, np.ndarray]:
+    """Each hash's fragment of the order and 32 bits of its place there. Hashes that only these bits confuse are taken
+    for one where that keeps too much at worst; overlaps are counted on whole hashes."""
+    step = (1 << 64) // fragments + 1
+    frag = h // np.uint64(step)
+    return frag.astype(np.int64), ((h - frag * np.uint64(step)) >> np.uint64(max(0, step.bit_length() - 32))).astype(np.uint32)
+
+
 def _meeting(texts: DataFrame, words: int, salt: int, fragments: int) -> DataFrame:
     """``_g, _c``: how many n-grams of a class's longer prefix another class has in its own (rows of ``_g`` add up)."""
 
@@ -117,7 +125,7 @@ def _meeting(texts: DataFrame, words: int, salt: int, fragments: int) -> DataFra
             met, times = np.unique(g[np.repeat(size > 1, size)], return_counts=True)
             h, g = h[starts], g[starts]
             known = (size > 1).astype(np.uint8)  # shared in this batch and counted here
-            frag = (h // np.uint64((1 << 64) // fragments + 1)).astype(np.int64)
+            frag, h = _fragment(h, fragments)
             cuts = np.searchsorted(frag, np.arange(fragments + 1))
             size = size.astype(np.uint32)
             rows = [(f, h[i:j].tobytes(), g[i:j].tobytes(), known[i:j].tobytes(), size[i:j].tobytes()) for f, i, j in zip(range(fragments), cuts, cuts[1:]) if i < j]
@@ -130,7 +138,7 @@ def _meeting(texts: DataFrame, words: int, salt: int, fragments: int) -> DataFra
         read = lambda name, kind: np.frombuffer(b"".join(table.column(name).to_pylist()), dtype=kind)
         g, z = read("_gs", np.int64), read("_zs", np.uint32).astype(np.int64)
         if table.column("_f")[0].as_py() >= 0:
-            h, known = read("_hs", np.uint64), read("_ks", np.uint8)
+            h, known = read("_hs", np.uint32), read("_ks", np.uint8)
             order = np.argsort(h, kind="stable")
             h, g, known = h[order], g[order], known[order]
             starts = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
@@ -146,7 +154,8 @@ def _meeting(texts: DataFrame, words: int, salt: int, fragments: int) -> DataFra
 
 
 def _frequent(left: DataFrame, words: int, salt: int, fragments: int) -> np.ndarray:
-    """The most frequent n-grams of the classes left, by frequency; ``HEAVY`` at most. Counted fragment by fragment."""
+    """Codes (fragment and place) of the most frequent n-grams of the classes left, by frequency; ``HEAVY`` at most.
+    Counted fragment by fragment."""
 
     def cut(batches):
         s = _shingler(words, salt)
@@ -154,31 +163,31 @@ def _frequent(left: DataFrame, words: int, salt: int, fragments: int) -> np.ndar
             sets = [x for x in s.sets(b.column(2).to_pylist()) if len(x)]
             if sets:
                 h, z = np.unique(np.concatenate(sets), return_counts=True)
-                frag = (h // np.uint64((1 << 64) // fragments + 1)).astype(np.int64)
+                frag, h = _fragment(h, fragments)
                 cuts = np.searchsorted(frag, np.arange(fragments + 1))
                 rows = [(f, h[i:j].tobytes(), z[i:j].astype(np.uint32).tobytes()) for f, i, j in zip(range(fragments), cuts, cuts[1:]) if i < j]
                 f, hs, zs = zip(*rows)
                 yield pa.RecordBatch.from_arrays([pa.array(f, pa.int32()), pa.array(hs, pa.binary()), pa.array(zs, pa.binary())], ["_f", "_hs", "_zs"])
 
     def total(table: pa.Table) -> pa.Table:
-        h = np.frombuffer(b"".join(table.column("_hs").to_pylist()), dtype=np.uint64)
+        h = np.frombuffer(b"".join(table.column("_hs").to_pylist()), dtype=np.uint32)
         z = np.frombuffer(b"".join(table.column("_zs").to_pylist()), dtype=np.uint32).astype(np.int64)
         order = np.argsort(h, kind="stable")
         h, z = h[order], z[order]
         starts = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]]))
         c = np.add.reduceat(z, starts)
         often = c >= HEAVY_FROM
-        out = pa.table({"_h": pa.array(h[starts[often]].view(np.int64), pa.int64()), "_c": pa.array(c[often], pa.int64())})
+        out = pa.table({"_h": pa.array(h[starts[often]].astype(np.int64) + (table.column("_f")[0].as_py() << 32), pa.int64()), "_c": pa.array(c[often], pa.int64())})
         release_memory()
         return out
 
     counts = left.mapInArrow(cut, "_f int, _hs binary, _zs binary").groupBy("_f").applyInArrow(total, "_h long, _c long")
     top = counts.orderBy(F.desc("_c"), "_h").limit(HEAVY).toPandas()  # HEAVY rows at most
     top = top.sort_values(["_c", "_h"], kind="stable")
-    return top["_h"].to_numpy(dtype=np.int64).view(np.uint64)
+    return top["_h"].to_numpy(dtype=np.int64)
 
 
-def _buckets(left: DataFrame, heavy: np.ndarray, words: int, salt: int) -> DataFrame:
+def _buckets(left: DataFrame, heavy: np.ndarray, fragments: int, words: int, salt: int) -> DataFrame:
     """``_b, _g, _i``: members of the buckets and the bucket's place in their order; buckets with the same members
     are one, at the first's place."""
     by_hash = np.argsort(heavy, kind="stable")
@@ -193,8 +202,10 @@ def _buckets(left: DataFrame, heavy: np.ndarray, words: int, salt: int) -> DataF
                     continue
                 g, p = digest(x)[0], prefix_length(len(x))
                 if len(known):
-                    at = np.minimum(np.searchsorted(known, x), len(known) - 1)
-                    is_heavy = known[at] == x
+                    frag, place = _fragment(x, fragments)
+                    code = (frag << 32) + place
+                    at = np.minimum(np.searchsorted(known, code), len(known) - 1)
+                    is_heavy = known[at] == code
                     light = x[~is_heavy]
                     if len(light) < p:
                         light = np.concatenate([light, x[is_heavy][np.argsort(rank[at[is_heavy]], kind="stable")]])
@@ -240,7 +251,7 @@ def compared(pairs: DataFrame, segments: DataFrame, sizes: DataFrame) -> DataFra
     segments = segments.join(small(ids), "_g", "left_semi")
     one = segments.select(F.col("_g").alias("_a"), F.col("_f").alias("_fc"), F.col("_x").alias("_xa"))
     two = segments.select(F.col("_g").alias("_c"), F.col("_f").alias("_fc"), F.col("_x").alias("_xc"))
-    part = pairs.join(one, "_a").join(two, ["_c", "_fc"], "left")
+    part = one.join(small(pairs), "_a").join(two, ["_c", "_fc"], "left")
     total = part.groupBy("_a", "_c").agg(F.sum(F.coalesce(F.size(F.array_intersect("_xa", "_xc")), F.lit(0))).alias("_o"))
     n = sizes.select("_g", "_n")
     total = total.join(n.select(F.col("_g").alias("_a"), F.col("_n").alias("_na")), "_a").join(n.select(F.col("_g").alias("_c"), F.col("_n").alias("_nc")), "_c")
@@ -295,8 +306,7 @@ def _with_hubs(opened: DataFrame, hubs: int) -> DataFrame:
     best = opened.withColumn("_place", place).where(F.col("_place") <= hubs).select("_b", h.alias("h"))
     pairs = opened.where(F.lit(first) | (F.col("_l") != F.col("_big"))).join(best, "_b")
     pairs = pairs.where(F.col("_l") != F.col("h.l"))
-    if not first:
-        pairs = pairs.where(_near_size(F.col("_n"), F.col("h.n")) & _possible(F.col("_n"), F.col("_ho"), F.col("_i"), F.col("h.n"), F.col("h.o"), F.col("h.i")))
+    pairs = pairs.where(_near_size(F.col("_n"), F.col("h.n")) & _possible(F.col("_n"), F.col("_ho"), F.col("_i"), F.col("h.n"), F.col("h.o"), F.col("h.i")))
     return pairs.select(F.least("_g", F.col("h.g")).alias("_a"), F.greatest("_g", F.col("h.g")).alias("_c")).distinct()
 
 
@@ -350,8 +360,11 @@ def _linked(df: DataFrame, id_col: str, text_col: str, words: int) -> tuple[Data
     few = F.floor(F.ceil(F.col("_n") * SIMILAR[0] / SIMILAR[1]) / 12) + 1  # least_shared(_n)
     sizes = saved(sets.join(shared, "_g").where(F.col("_c") >= few).select("_g", "_k", "_n"), "sizes")
     one = texts.join(small(sizes.select("_k", F.col("_g").alias("_own"))), "_k").select("_own", "_k", "_t")
-    left = saved(one.dropDuplicates(["_own"]).select(F.col("_own").alias("_id"), "_k", "_t"), "left")
-    members = _buckets(left, _frequent(left, words, salt, int(total // (10 * PART_HASHES)) + 8), words, salt)
+    if not rows.groupBy("_k").agg(F.count(F.lit(1)).alias("_z")).where("_z > 1").isEmpty():  # repeated rows
+        one = one.dropDuplicates(["_own"])
+    left = saved(one.select(F.col("_own").alias("_id"), "_k", "_t"), "left")
+    fragments = int(total // (10 * PART_HASHES)) + 8
+    members = _buckets(left, _frequent(left, words, salt, fragments), fragments, words, salt)
     weight = members.groupBy("_g").agg(F.count(F.lit(1)).alias("_w"))
     members = saved(members.join(sizes.select("_g", "_n"), "_g").join(weight, "_g"), "members")
     segments = saved(_segments(left, words, salt), "segments")
