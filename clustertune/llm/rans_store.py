@@ -36,8 +36,8 @@ CHECKPOINT = 128
 SEGMENT_IDS = 1_500_000
 PART_BYTES = 24_000_000
 END_ID = 2
-MAX_WORDS = 900_000  # remembered by a worker; a matter of speed
-BATCH_DOCS = 2000
+MAX_WORDS = 2_000_000  # remembered by a worker; a matter of speed
+BATCH_DOCS = 4000
 FEW_SEGMENTS = 100_000  # offsets of 16 bytes each that may be broadcast
 MARKS = "\u00a7\u00b6\u00a4\u00a6\u00ac"  # candidates to part words by
 
@@ -197,7 +197,7 @@ class WordIds:
         self.marks = [(m, ids[1]) for m, ids in marks if len(ids) == 3]
 
         self.stops = self.learned([",", "."])
-        self.index: dict[str, int] = {}  # place in ``begin`` and ``end``, which delimit its ids in ``flat``
+        self.words = pa.array([], pa.string())  # those remembered; ``begin`` and ``end`` delimit their ids in ``flat``
         self.flat, self.begin, self.end = np.empty(0, self.dtype), np.empty(0, np.int64), np.empty(0, np.int64)
 
     def _ids(self, texts: list[str]) -> list[list[int]]:
@@ -224,36 +224,42 @@ class WordIds:
             out[w] = np.array(ids, dtype=self.dtype).tobytes()
         return out
 
+    def _places(self, words: pa.Array) -> np.ndarray:
+        """The place of each word among those remembered, or -1."""
+        return pc.fill_null(pc.index_in(words, value_set=self.words), -1).to_numpy(zero_copy_only=False).astype(np.int64)
+
     def _fresh(self, words: list[str]) -> list[bytes]:
-        """The ids of words that are not in the index."""
+        """The ids of words that are not remembered."""
         # A full stop or comma after an ASCII letter is a token of its own: the word before it is looked up alone. Other
         # letters may gain a mark, which is no letter, when composed or lowered; it and the stop are then tokenized as one.
-        closed = [bool(w) and w[-1] in self.stops and w[-2:-1].isascii() and w[-2:-1].isalpha() for w in words]
-        plain = {w[:-1] if c else w for w, c in zip(words, closed)}
-        new = self.learned([w for w in plain if w not in self.index])
-        for w in plain - new.keys():
-            k = self.index[w]
-            new[w] = self.flat[self.begin[k] : self.end[k]].tobytes()
+        closed = [w[-1:] in self.stops and w[-2:-1].isascii() and w[-2:-1].isalpha() for w in words]
+        stems = [w[:-1] for w, c in zip(words, closed) if c]
+        new = {}
+        for w, k in zip(stems, self._places(pa.array(stems, pa.string())).tolist()):
+            if k >= 0:
+                new[w] = self.flat[self.begin[k] : self.end[k]].tobytes()
+        plain = dict.fromkeys(w[:-1] if c else w for w, c in zip(words, closed))
+        new |= self.learned([w for w in plain if w not in new])
         return [new[w[:-1]] + self.stops[w[-1]] if c else new[w] for w, c in zip(words, closed)]
 
     def encode(self, texts: pa.Array, end: int) -> tuple[np.ndarray, np.ndarray]:
         """The ids of all texts in their order, ``end`` after each, and each text's number of ids."""
         parts = pc.split_pattern(pc.replace_substring(pc.fill_null(texts, ""), "\n", " "), " ")
         coded = parts.flatten().dictionary_encode()
-        words, which = coded.dictionary.to_pylist(), coded.indices.to_numpy()
-        slots = np.fromiter((self.index.get(w, -1) for w in words), np.int64, len(words))
+        words, which = coded.dictionary, coded.indices.to_numpy()
+        slots = self._places(words)
         missing = np.flatnonzero(slots < 0)
-        known, flat, begin, stop = len(self.begin), self.flat, self.begin, self.end
+        flat, begin, stop = self.flat, self.begin, self.end
         if len(missing):
-            new = self._fresh([words[i] for i in missing.tolist()])
+            slots[missing] = len(begin) + np.arange(len(missing))
+            words = words.take(pa.array(missing))
+            new = self._fresh(words.to_pylist())
             sizes = np.fromiter(map(len, new), np.int64, len(new)) // self.dtype.itemsize
             ends = len(flat) + np.cumsum(sizes)
-            slots[missing] = known + np.arange(len(missing))
             flat = np.concatenate([flat, np.frombuffer(b"".join(new), self.dtype)])
             begin, stop = np.concatenate([begin, ends - sizes]), np.concatenate([stop, ends])
             if len(stop) <= MAX_WORDS:
-                self.index.update(zip((words[i] for i in missing.tolist()), range(known, len(stop))))
-                self.flat, self.begin, self.end = flat, begin, stop
+                self.words, self.flat, self.begin, self.end = pa.concat_arrays([self.words, words]), flat, begin, stop
         size = (stop - begin)[slots][which]
         upto = np.cumsum(size)
         ids = flat[np.repeat(begin[slots][which] - upto + size, size) + np.arange(upto[-1] if len(upto) else 0)]
@@ -311,8 +317,8 @@ def write(df: DataFrame, path: str, out: str, **kw) -> None:
     segments(df, path, **kw).write.option("compression", "none").parquet(out)
 
 
-def read(spark: SparkSession, stored: DataFrame) -> DataFrame:
-    """Per document of a segment dataset: doc_id, start, n_tokens, ids_crc32 and its ids."""
+def read(spark: SparkSession, stored: DataFrame, with_ids: bool = True) -> DataFrame:
+    """Per document of a segment dataset: doc_id, start, n_tokens, ids_crc32 and, unless only digests are wanted, its ids."""
     each = stored.select("part", "seg", "n_ids", F.shiftright("part", 10).alias("_g"))
     far = Window.orderBy("_g").rowsBetween(Window.unboundedPreceding, -1)  # a row per 1,024 file parts
     before = each.groupBy("_g").agg(F.sum("n_ids").alias("_n")).select("_g", F.coalesce(F.sum("_n").over(far), F.lit(0)).alias("_before"))
@@ -329,14 +335,13 @@ def read(spark: SparkSession, stored: DataFrame) -> DataFrame:
                 begins = ends - lengths
                 raw = memoryview(ids.astype("<u4").tobytes())
                 for lo in range(0, len(docs), 2000):
-                    part = range(lo, min(lo + 2000, len(docs)))
-                    own = [raw[4 * begins[k] : 4 * ends[k]] for k in part]
-                    yield pa.RecordBatch.from_arrays(
-                        [pa.array([docs[k] for k in part], pa.int64()), pa.array([start + int(begins[k]) for k in part], pa.int64()), pa.array([int(lengths[k]) for k in part], pa.int64()), pa.array([zlib.crc32(x) for x in own], pa.int64()), pa.array([bytes(x) for x in own], pa.binary())],
-                        ["doc_id", "start", "n_tokens", "ids_crc32", "ids"],
-                    )
+                    part = slice(lo, lo + 2000)
+                    own = [raw[4 * i : 4 * j] for i, j in zip(begins[part].tolist(), ends[part].tolist())]
+                    columns = [pa.array(docs[part], pa.int64()), pa.array(start + begins[part], pa.int64()), pa.array(lengths[part], pa.int64()), pa.array(list(map(zlib.crc32, own)), pa.int64())]
+                    columns += [pa.array([bytes(x) for x in own], pa.binary())] if with_ids else []
+                    yield pa.RecordBatch.from_arrays(columns, ["doc_id", "start", "n_tokens", "ids_crc32", "ids"][: len(columns)])
 
-    return rows.select("_start", "doc_ids", "payload").mapInArrow(decode, "doc_id long, start long, n_tokens long, ids_crc32 long, ids binary")
+    return rows.select("_start", "doc_ids", "payload").mapInArrow(decode, "doc_id long, start long, n_tokens long, ids_crc32 long" + ", ids binary" * with_ids)
 
 
 def query(spark, sf_dir: str) -> DataFrame:
@@ -346,4 +351,4 @@ def query(spark, sf_dir: str) -> DataFrame:
 
     out = shared_dir(spark, "tokens")
     write(documents(spark, sf_dir), _tokenizer_assets.path("word_bpe_49k.json"), out)
-    return read(spark, spark.read.parquet(out)).select("doc_id", "start", "n_tokens", "ids_crc32")
+    return read(spark, spark.read.parquet(out), with_ids=False)
