@@ -114,10 +114,22 @@ def _joined_hits(base: DataFrame, grams: DataFrame, lengths: list[int]) -> DataF
 
 
 def clean_documents(docs: DataFrame, bench: DataFrame, text_col: str = "text") -> DataFrame:
-    """``docs`` without the rows that hold a benchmark window; its columns as they were."""
-    tagged = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"), F.col(text_col).alias("_text"))
-    hit = scan(tagged, bench, "_row", "_text")
-    return hit.where(F.col("n_hit") == 0).select("_row.*")
+    """``docs`` without the rows that hold a benchmark window; its columns as they were. Up to ``MAX_LITERAL_WINDOWS``
+    windows each row decides for itself and nothing is shuffled."""
+    grams = benchmark_windows(bench)
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row")
+    if sum(r["c"] for r in grams.groupBy("len").agg(F.count(F.lit(1)).alias("c")).collect()) > MAX_LITERAL_WINDOWS:  # n rows at most
+        return scan(docs.select(row, F.col(text_col).alias("_text")), bench, "_row", "_text").where("n_hit = 0").select("_row.*")
+    known: dict[int, list] = {}
+    for r in grams.select("len", "h", "key").collect():
+        known.setdefault(r["len"], []).append((r["h"], r["key"]))
+    w, bad = F.col("_w"), F.lit(False)
+    for length, pairs in sorted(known.items()):
+        hashes, keys = list({h for h, _ in pairs}), [k for _, k in pairs]
+        same = F.exists(_known(_windows(w, length), hashes), lambda x, n=length, k=keys: F.array_join(F.slice(w, x["i"] + 1, F.lit(n)), " ").isin(k))
+        bad = bad | F.when(F.size(w) >= length, same).otherwise(False)
+    tagged = docs.select(row, words(F.col(text_col)).alias("_w"), F.monotonically_increasing_id().alias("_rid"))  # the id keeps the words from being computed per window
+    return tagged.where(~bad).select("_row.*")
 
 
 def query(spark, sf_dir: str) -> DataFrame:
