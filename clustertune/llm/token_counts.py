@@ -173,7 +173,7 @@ class Transducer:
         return n
 
     def first_is_space(self, unit: str) -> bool:
-        return self.merged(unit[:64])[0] == SPACE if len(unit) > 1 else True
+        return self.merged(unit)[0] == SPACE
 
     def run(self, m: int) -> int:
         """Tokens of ``m`` spaces that join nothing else."""
