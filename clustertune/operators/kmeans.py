@@ -1,7 +1,8 @@
 """Distributed exact k-means: Lloyd, Yinyang, Yinyang after a filtered first pass, and waves of trials.
 
-Points stay where they are: an iteration is one scan whose tasks emit partial sums per (trial, centre), pre-summed
-by the plan before the driver sees trials x k rows. Yinyang's bounds travel with the points as columns.
+Points stay where they are: an iteration is one scan whose tasks emit one matrix of sums per trial, added in two
+steps before the driver sees a matrix per trial. Yinyang's bounds travel with the points as columns; the pass that
+writes them writes each batch's sums beside them, so no second scan of the features is needed.
 """
 
 from __future__ import annotations
@@ -19,6 +20,8 @@ from clustertune.operators import kernels
 from clustertune.operators.assign import check_size, matrix
 
 WAVE_BYTES = 64_000_000
+SALTS = 64
+PARTS = "i int, rows int, m binary"
 
 
 def stored(df: DataFrame, kind: str) -> DataFrame:
@@ -30,6 +33,26 @@ def stored(df: DataFrame, kind: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def packed(total: dict[int, np.ndarray]) -> pa.RecordBatch:
+    """Matrices by number as rows of ``PARTS``."""
+    return pa.RecordBatch.from_arrays([pa.array(list(total), pa.int32()), pa.array([len(m) for m in total.values()], pa.int32()), pa.array([np.ascontiguousarray(m, dtype=np.float64).tobytes() for m in total.values()], pa.binary())], ["i", "rows", "m"])
+
+
+def added(parts: DataFrame) -> dict[int, np.ndarray]:
+    """The sums of the matrices of each number, added within salts first, so that no task gets one from every task."""
+
+    def add(table: pa.Table) -> pa.Table:
+        total = None
+        for raw in table.column("m"):
+            m = np.frombuffer(raw.as_py(), dtype=np.float64)
+            total = m.copy() if total is None else np.add(total, m, out=total)
+        return pa.table({"i": table.column("i").slice(0, 1), "rows": table.column("rows").slice(0, 1), "m": pa.array([total.tobytes()], pa.binary())})
+
+    once = parts.withColumn("salt", F.pmod(F.spark_partition_id(), F.lit(SALTS))).groupBy("i", "salt").applyInArrow(add, PARTS)
+    out = once.groupBy("i").applyInArrow(add, PARTS).toArrow()  # a matrix per number
+    return {i: np.frombuffer(m, dtype=np.float64).reshape(rows, -1) for i, rows, m in zip(*(out.column(c).to_pylist() for c in ("i", "rows", "m")))}
+
+
 @dataclass
 class Result:
     centers: np.ndarray
@@ -61,31 +84,21 @@ def wave_sums(pts: DataFrame, jobs: list[Job]) -> list[tuple[np.ndarray, np.ndar
     cols = ["features", "fold"] if folded else ["features"]
 
     def run(batches):
-        total: dict[int, list[np.ndarray]] = {}
+        total: dict[int, np.ndarray] = {}
         for b in batches:
             x = matrix(b.column(0), max(c.shape[1] for _, c, _ in parts))
             fold = b.column(1).to_numpy(zero_copy_only=False) if folded else None
             for i, c, f in parts:
                 own = x[:, : c.shape[1]] if f is None else x[fold != f][:, : c.shape[1]]
-                cid, _ = kernels.nearest(own, c)
-                n, s = kernels.sums(own, cid, len(c))
-                if i in total:
-                    total[i][0] += n
-                    total[i][1] += s
-                else:
-                    total[i] = [n, s]
-        for i, (n, s) in total.items():
-            k, d = s.shape
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(k, i), pa.int32()), pa.array(np.arange(k), pa.int32()), pa.array(n, pa.int64()), pa.array([row.tolist() for row in s], pa.list_(pa.float64()))], ["job", "cid", "n", "s"])
-
-    part = pts.select(*cols).mapInArrow(run, "job int, cid int, n long, s array<double>")
-    flat = part.select("job", "cid", "n", F.posexplode("s").alias("j", "v"))
-    rows = flat.groupBy("job", "cid", "j").agg(F.sum("n").alias("n"), F.sum("v").alias("v")).collect()  # jobs x k x d numbers
-    out = [(np.zeros(len(j.centers), np.int64), np.zeros_like(j.centers)) for j in jobs]
-    for r in rows:
-        out[r["job"]][0][r["cid"]] = r["n"]
-        out[r["job"]][1][r["cid"], r["j"]] = r["v"]
-    return out
+                n, s = kernels.sums(own, kernels.nearest(own, c)[0], len(c))
+                m = np.hstack([n[:, None], s])
+                total[i] = total[i] + m if i in total else m
+        if total:
+            yield packed(total)
+
+    got = added(pts.select(*cols).mapInArrow(run, PARTS))
+    none = {i: np.zeros((len(j.centers), 1 + j.centers.shape[1])) for i, j in enumerate(jobs)}
+    return [(m[:, 0].astype(np.int64), m[:, 1:]) for m in (got.get(i, none[i]) for i in none)]
 
 
 def run_wave(pts: DataFrame, jobs: list[Job], max_iter: int = 100, tol: float = 0.0) -> list[Job]:
@@ -131,16 +144,22 @@ def yinyang(pts: DataFrame, centers: np.ndarray, groups: int | None = None, max_
     frame = pts.select("point_id", "features")
     if filtered:
         frame = frame.join(state.select("point_id", "cid_prev", "d_prev"), "point_id")
-    schema = "point_id long, features array<double>, cid int, ub double, lb array<double>, evals long"
-
-    def out(b, own, ub, lb, evals):
-        each = np.zeros(len(own), np.int64)
-        if len(each):
-            each[0] = evals
-        return pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(own, pa.int32()), pa.array(ub), pa.array([r.tolist() for r in lb], pa.list_(pa.float64())), pa.array(each)], ["point_id", "features", "cid", "ub", "lb", "evals"])
+    schema = "point_id long, features array<double>, cid int, ub double, lb array<double>, rows int, m binary"
+
+    def out(b, x, own, ub, lb, evals):
+        n, sums = kernels.sums(x, own, k)
+        total = np.hstack([np.full((k, 1), evals / k), n[:, None], sums]).tobytes()  # with the batch's first point
+        lists = pa.ListArray.from_arrays(np.arange(0, lb.size + 1, t), lb.reshape(-1))
+        rest = len(own) - 1
+        return pa.RecordBatch.from_arrays(
+            [b.column(0), b.column(1), pa.array(own, pa.int32()), pa.array(ub), lists, pa.array([k] + [None] * rest, pa.int32()), pa.array([total] + [None] * rest, pa.binary())],
+            ["point_id", "features", "cid", "ub", "lb", "rows", "m"],
+        )
 
     def first(batches):
         for b in batches:
+            if not b.num_rows:
+                continue
             x = matrix(b.column(1), d)
             if filtered:
                 own, ub, e, bound = kernels.filtered(x, b.column(2).to_numpy(zero_copy_only=False), b.column(3).to_numpy(zero_copy_only=False), dcc, centers)
@@ -149,25 +168,25 @@ def yinyang(pts: DataFrame, centers: np.ndarray, groups: int | None = None, max_
                 bound = kernels.center_distances(x, centers)
                 own, ub = kernels.nearest(x, centers)
                 evals = bound.size
-            yield out(b, own, ub, np.maximum(kernels.group_bounds(bound, own, group, t), 0.0) if len(x) else np.empty((0, t)), evals)
+            yield out(b, x, own, ub, np.maximum(kernels.group_bounds(bound, own, group, t), 0.0), evals)
 
     def later(c, moved):
         def run(batches):
             for b in batches:
-                lb = np.array(b.column(4).to_pylist(), dtype=float).reshape(b.num_rows, t)
-                own, ub, lb, e = kernels.yinyang_pass(matrix(b.column(1), d), b.column(2).to_numpy(zero_copy_only=False).astype(np.int64), b.column(3).to_numpy(zero_copy_only=False).copy(), lb, c, moved, group)
-                yield out(b, own, ub, lb, e)
+                if not b.num_rows:
+                    continue
+                x, lb = matrix(b.column(1), d), matrix(b.column(4), t).copy()
+                own, ub, lb, e = kernels.yinyang_pass(x, b.column(2).to_numpy(zero_copy_only=False).astype(np.int64), b.column(3).to_numpy(zero_copy_only=False).copy(), lb, c, moved, group)
+                yield out(b, x, own, ub, lb, e)
 
         return run
 
     c, evals, log = centers, 0, []
     frame = stored(frame.mapInArrow(first, schema), "yinyang")
     for it in range(max_iter):
-        rows = frame.select("cid", "evals", F.posexplode(F.slice("features", 1, d)).alias("j", "v")).groupBy("cid", "j").agg(F.count(F.lit(1)).alias("n"), F.sum("v").alias("s"), F.sum("evals").alias("e")).collect()  # k x d numbers
-        n, s = np.zeros(k, np.int64), np.zeros((k, d))
-        for r in rows:
-            n[r["cid"]], s[r["cid"], r["j"]] = r["n"], r["s"]
-        step = sum(r["e"] for r in rows if r["j"] == 0)
+        sums = added(frame.where("m IS NOT NULL").select(F.lit(0).alias("i"), "rows", "m"))  # one small column is read
+        m = sums.get(0, np.zeros((k, 2 + d)))
+        n, s, step = np.rint(m[:, 1]).astype(np.int64), m[:, 2:], int(round(m[:, 0].sum()))
         evals += step
         log.append({"iteration": it + 1, "evals": step})
         new = kernels.updated(c, n, s)

@@ -16,6 +16,7 @@ from clustertune.operators import metrics as M
 from clustertune.plans import oracle as O
 from clustertune.plans import search as S
 from clustertune.plans.local import FAST, NONE, PAPER, LocalData, pca
+from clustertune.plans.scaled import SparkTrials, trials
 from clustertune.sources import tables as T
 
 QUERIES: dict = {}
@@ -46,7 +47,6 @@ def found(df: DataFrame) -> DataFrame:
 
 
 FOUND = "SELECT id AS point_id, cid, round(dist, 6) AS dist FROM "
-SCRATCH: dict = {}
 
 # Workloads and features
 
@@ -369,7 +369,8 @@ def _cv_sql(d: int, k: int, fold: int, t: int = 3) -> str:
 
 def cv_errors(spark, pts: DataFrame, grid: list[tuple[int, int]], folds: int, max_iter: int) -> list[tuple[int, int, float]]:
     """Cross-validated errors of all configs, trained as one wave: one scan an iteration for all configs and folds."""
-    starts = {(d, k, f): start(pts.where(F.col("fold") != f), k)[:, :d] for d, k in grid for f in range(folds)}
+    most = {f: start(pts.where(F.col("fold") != f), max(k for _, k in grid)) for f in range(folds)}  # smaller k: its first rows
+    starts = {(d, k, f): most[f][:k, :d] for d, k in grid for f in range(folds)}
     jobs = {key: K.Job(c, key[2]) for key, c in starts.items()}
     K.run_wave(pts, list(jobs.values()), max_iter)
     keys = list(jobs)
@@ -476,20 +477,16 @@ _CURVE = "cv AS (" + " UNION ALL ".join(_one_step_sql(k) for k in CURVE_KS) + ")
 
 def _curve(spark, d) -> DataFrame:
     """One-step errors of the first fold for all k: centres are not moved, one scan for all k."""
-    if (id(spark), d) not in SCRATCH:
-        p = _letters(spark, d, 4)
-        train = p.where("fold <> 0")
-        cents = [start(train, k) for k in CURVE_KS]
-        out = []
-        for k, c in zip(CURVE_KS, cents):
-            cls = M.label_clusters(A.assign_exact(train, c), train)
-            test = p.where("fold = 0")
-            out.append(M.classification_error(M.classify(A.assign_exact(test, c), cls, M.overall_majority(train)), test).select(F.lit(k).alias("k"), "error"))
-        df = out[0]
-        for x in out[1:]:
-            df = df.unionByName(x)
-        SCRATCH[id(spark), d] = [(r["k"], r["error"]) for r in df.collect()]  # a row per k
-    return rows(spark, SCRATCH[id(spark), d], "k int, error double")
+    p = _letters(spark, d, 4)
+    train, test = p.where("fold <> 0"), p.where("fold = 0")
+    most = start(train, max(CURVE_KS))  # the starts for smaller k are its first rows
+    top = M.overall_majority(train)
+    out = None
+    for k in CURVE_KS:
+        cls = M.label_clusters(A.assign_exact(train, most[:k]), train)
+        one = M.classification_error(M.classify(A.assign_exact(test, most[:k]), cls, top), test).select(F.lit(k).alias("k"), "error")
+        out = one if out is None else out.unionByName(one)
+    return rows(spark, [(r["k"], r["error"]) for r in out.collect()], "k int, error double")  # a row per k
 
 
 @query(f"WITH {_CURVE} SELECT CAST(k AS INT) AS k, round(error, 6) AS error FROM cv")
@@ -542,8 +539,8 @@ def interpolated_curve(spark, d):
     return j.select("k", r6(F.coalesce("error", mid)).alias("error"), F.when(F.col("error").isNotNull(), "measured").otherwise("interpolated").alias("source"))
 
 
-def _local(spark, d, name="doc_lang", folds=3) -> LocalData:
-    return pca(LocalData.of(T.WORKLOADS[name].build(spark, d), folds))[0]
+def _local(spark, d, name="doc_lang", folds=3) -> S.Trials:
+    return trials(T.WORKLOADS[name].build(spark, d), folds)
 
 
 @query()
@@ -583,6 +580,48 @@ def uniform_search_baseline(spark, d):
     return _log(spark, S.uniform_search(_local(spark, d), [2, 4], [4, 8], NONE, max_iter=20))
 
 
+def _spread(spark, d, name="conv_role", folds=3) -> SparkTrials:
+    """A workload as a distributed table, however small it is."""
+    return trials(T.WORKLOADS[name].build(spark, d), folds, limit=0)
+
+
+@query()
+def distributed_uniform_search(spark, d):
+    return _log(spark, S.uniform_search(_spread(spark, d), [2, 3], [4, 8], FAST, max_iter=10))
+
+
+@query()
+def distributed_two_phase(spark, d):
+    s, _ = S.two_phase(_spread(spark, d), [2, 3], [4, 6, 8, 10], FAST, max_iter=10)
+    return rows(spark, [(r["d"], r["k"], r["error"], r["source"]) for r in s], "d int, k int, error double, source string")
+
+
+_SPREAD = [(2, 4), (2, 8), (4, 4), (4, 8)]
+
+
+@query("SELECT CAST(d AS INT) AS d, CAST(k AS INT) AS k, round(avg(e), 6) AS error FROM (" + " UNION ALL ".join(_cv_sql(d, k, f) for d, k in _SPREAD for f in range(3)) + ") GROUP BY d, k")
+def distributed_errors(spark, d):
+    """Trials of the distributed engine without reuse: three passes of each config and fold from the first points in hash order."""
+    pts = _letters(spark, d).select("point_id", "label", "features")
+    engine = SparkTrials(pts, 3)
+    same = lambda seed, fold, count: start(engine.pts.where(F.col("fold") != fold), count)  # noqa: E731  the oracle draws alike in all folds
+    engine.first_points = same
+    out = [(c, k, S.summary(engine.run_config((c, k), NONE, None, max_iter=3))["error"]) for c, k in _SPREAD]
+    return rows(spark, out, "d int, k int, error double").withColumn("error", r6(F.col("error")))
+
+
+@query()
+def random_search_trace(spark, d):
+    return _log(spark, S.random_search(_local(spark, d), [2, 3, 4, 5], [4, 6, 8, 10], 0.9, FAST, max_configs=8, max_iter=20)[1])
+
+
+@query("SELECT CAST(d AS INT) AS d, CAST(k AS INT) AS k, CAST(d * k AS BIGINT) AS response_cost FROM range(2, 6) a(d), (SELECT unnest([20, 30, 40]) AS k)")
+def response_costs(spark, d):
+    """Multiplications to classify one point, for each config of a grid."""
+    grid = spark.range(2, 6).select(F.col("id").cast("int").alias("d")).join(spark.createDataFrame([(k,) for k in (20, 30, 40)], "k int"))
+    return grid.withColumn("response_cost", S.response_cost(F.col("d"), F.col("k")).cast("long"))
+
+
 @query()
 def hill_climb_trace(spark, d):
     return _log(spark, S.hill_climb(_local(spark, d), [2, 3, 4, 5], [4, 6, 8, 10], 0.9, PAPER, max_iter=20)[1])

@@ -9,6 +9,7 @@ from dataclasses import dataclass
 
 import numpy as np
 from pyspark import inheritable_thread_target
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -136,6 +137,48 @@ def hill_climb(data: Trials, ds: list[int], ks: list[int], threshold: float, pol
     return objective(trace, threshold), trace
 
 
+def random_search(data: Trials, ds: list[int], ks: list[int], threshold: float, policy: Policy = NONE, seed: int = 1, max_configs: int = 200, max_iter: int = 100) -> tuple[dict, list[dict]]:
+    """Configs in hashed order, each reusing the nearest one tested; another driver over the same trials."""
+    step = (max(1, ds[1] - ds[0]) if len(ds) > 1 else 1, max(1, ks[1] - ks[0]) if len(ks) > 1 else 1)
+    done, trace = {}, []
+    for cfg in sorted(((d, k) for d in ds for k in ks), key=lambda c: (int(hashed(np.array([c[0] * 100_003 + c[1] * 17]), seed)[0]), c))[:max_configs]:
+        arts = run_config(data, cfg, policy, pick_source(done, cfg, step), max_iter=max_iter)
+        done[cfg] = arts
+        trace.append(summary(arts) | {"policy": policy.name, "step": len(trace), "moved": True})
+    return objective(trace, threshold), trace
+
+
+def response_cost(d, k):
+    """Multiplications that classifying one point takes; of numbers or columns."""
+    return d * k
+
+
+TRIAL_LOG = "policy string, d int, k int, iters long, evals_first long, evals_later long, evals_overhead long, evals_state long, skipped long, full_first long, first_seconds double, seconds double, error double"
+
+
+def append_log(spark: SparkSession, path: str, log: list[dict]) -> None:
+    """Appends finished configs to a Parquet trial log."""
+    names = [c.split()[0] for c in TRIAL_LOG.split(", ")]
+    spark.createDataFrame([tuple(r[n] for n in names) for r in log], TRIAL_LOG).coalesce(1).write.mode("append").parquet(path)
+
+
+def resume(spark: SparkSession, path: str, data: Trials, ds: list[int], ks: list[int], policy: Policy = NONE, seed: int = 42, max_iter: int = 100) -> list[dict]:
+    """A uniform search that leaves out the configs that the trial log at ``path`` has for this policy, and logs each
+    feature set as it ends, so that a search that was cut off goes on where it stood."""
+    try:
+        known = spark.read.schema(TRIAL_LOG).parquet(path).where(F.col("policy") == policy.name)
+        old = [r.asDict() for r in known.collect()]  # a row per config
+    except AnalysisException:  # no log yet
+        old = []
+    done, out = {(r["d"], r["k"]) for r in old}, list(old)
+    for d in sorted(ds, reverse=True):
+        new = uniform_search(data, [d], ks, policy, seed, max_iter, done)
+        if new:
+            append_log(spark, path, new)
+            out += new
+    return out
+
+
 def elbow(ks: list[int], errors: list[float], method: str = "chord") -> int:
     """Index of the curve's elbow: farthest from the chord of its ends, most curved, or last steep step."""
     x = (np.array(ks, float) - ks[0]) / max(ks[-1] - ks[0], 1e-12)

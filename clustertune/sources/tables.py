@@ -54,13 +54,57 @@ def embeddings(spark: SparkSession, sf_dir: str, d: int = 64) -> DataFrame:
     return points(e, "vec_id", F.slice("embedding", 1, d), F.col("label"))
 
 
+def rows_before(counts: DataFrame, key: str, count: str, group: int = 4096) -> DataFrame:
+    """``key, _before``: the sum of ``count`` over all smaller keys. Whole numbers as keys; summed within groups of
+    ``group`` neighbours and over the groups, so that the one task that sees all groups has few rows."""
+    far = counts.groupBy(F.floor(F.col(key) / group).alias("_far")).agg(F.sum(count).alias("_n"))
+    far = far.select("_far", (F.sum("_n").over(Window.orderBy("_far")) - F.col("_n")).alias("_base"))  # a row per group
+    near = counts.withColumn("_far", F.floor(F.col(key) / group))
+    near = near.withColumn("_near", F.sum(count).over(Window.partitionBy("_far").orderBy(key)) - F.col(count))
+    return near.join(far, "_far").select(key, (F.col("_base") + F.col("_near")).alias("_before"))
+
+
+def exact_quantiles(df: DataFrame, value, shares: list[float], gather: int = 1_000_000) -> list[float | None]:
+    """Quantiles as ``percentile`` defines them (linear between neighbours; nulls don't count). Where more than
+    ``gather`` values are in question, approximate quantiles narrow the range, counts confirm it, and only what lies
+    in the range is gathered, so no task holds all values."""
+    v = df.select(value.cast("double").alias("v")).where("v IS NOT NULL")
+    first = v.agg(F.count(F.lit(1)).alias("n"), F.min("v").alias("lo"), F.max("v").alias("hi")).first()
+    if first["n"] <= gather:
+        return list(v.agg(*[F.percentile("v", x).alias(f"q{i}") for i, x in enumerate(shares)]).first())
+
+    def at(rank: int) -> float:
+        lo, hi, below, n = first["lo"], first["hi"], 0, first["n"]
+        while lo < hi and n > gather:
+            inside, place = v.where((F.col("v") >= lo) & (F.col("v") <= hi)), (rank - below) / n
+            a, b = inside.agg(F.percentile_approx("v", [max(0.0, place - 0.001), min(1.0, place + 0.001)], 10_000).alias("q")).first()["q"]
+            c = v.agg(F.count_if(F.col("v") < a).alias("a"), F.count_if((F.col("v") >= a) & (F.col("v") <= b)).alias("m")).first()
+            if not c["a"] <= rank < c["a"] + c["m"] or c["m"] >= n:
+                break  # the estimate missed or cannot narrow further: gather what is left by value
+            lo, hi, below, n = a, b, c["a"], c["m"]
+        if lo == hi:
+            return lo
+        inside = v.where((F.col("v") >= lo) & (F.col("v") <= hi)).groupBy("v").agg(F.count(F.lit(1)).alias("c")).orderBy("v")
+        for r in inside.toLocalIterator():  # distinct values of the range, a partition at a time
+            below += r["c"]
+            if rank < below:
+                return r["v"]
+        return hi
+
+    out = []
+    for x in shares:
+        r = x * (first["n"] - 1)
+        low = at(int(r))
+        out.append(low + (r - int(r)) * (at(int(r) + 1) - low) if r > int(r) else low)
+    return out
+
+
 def lineitem_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
     """``point_id`` (a dense rank of the unique key, by ranges) and the numeric columns of W1-W3."""
     li = read_table(spark, sf_dir, "lineitem", ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_shipdate"])
     key = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"]
     li = li.withColumn("_slice", F.floor(F.col("l_orderkey") / 1000))
-    base = li.groupBy("_slice").agg(F.count(F.lit(1)).alias("_c"))
-    base = base.select("_slice", (F.sum("_c").over(Window.orderBy("_slice")) - F.col("_c")).alias("_before"))  # a row per 1,000 orders
+    base = rows_before(li.groupBy("_slice").agg(F.count(F.lit(1)).alias("_c")), "_slice", "_c")
     ranked = li.withColumn("_r", F.row_number().over(Window.partitionBy("_slice").orderBy(*key))).join(base, "_slice")
     return ranked.select(
         (F.col("_before") + F.col("_r")).cast("long").alias("point_id"), "l_quantity", "l_extendedprice", "l_discount", "l_tax",
@@ -85,8 +129,7 @@ def lineitem_points(spark: SparkSession, sf_dir: str, kind: str = "rev") -> Data
         label = F.when(F.col("l_returnflag") == "A", 0).when(F.col("l_returnflag") == "N", 1).otherwise(2)
     else:
         value, bands = (F.col("l_extendedprice") * (1 - F.col("l_discount")), 4) if kind == "rev" else (F.col("l_extendedprice") / F.col("l_quantity"), 3)
-        cuts = raw.agg(*[F.percentile(value, i / bands).alias(f"q{i}") for i in range(1, bands)]).first()
-        label = sum(((value > cuts[f"q{i}"]).cast("int") for i in range(1, bands)), F.lit(0))
+        label = sum(((value > q).cast("int") for q in exact_quantiles(raw, value, [i / bands for i in range(1, bands)])), F.lit(0))
     raw = raw.withColumn("label", label)
     out = standardized(raw, LI_FEATURES, ["point_id", "label"])
     return points(out, "point_id", F.array(*LI_FEATURES), F.col("label"))
