@@ -124,10 +124,13 @@ def clean_documents(docs: DataFrame, bench: DataFrame, text_col: str = "text") -
     for r in grams.select("len", "h", "key").collect():
         known.setdefault(r["len"], []).append((r["h"], r["key"]))
     w, bad = F.col("_w"), F.lit(False)
-    for length, pairs in sorted(known.items()):
+
+    def held(length: int, pairs: list) -> Column:
         hashes, keys = list({h for h, _ in pairs}), [k for _, k in pairs]
-        same = F.exists(_known(_windows(w, length), hashes), lambda x, n=length, k=keys: F.array_join(F.slice(w, x["i"] + 1, F.lit(n)), " ").isin(k))
-        bad = bad | F.when(F.size(w) >= length, same).otherwise(False)
+        return F.exists(_known(_windows(w, length), hashes), lambda x: F.array_join(F.slice(w, x["i"] + 1, F.lit(length)), " ").isin(keys))
+
+    for length, pairs in sorted(known.items()):
+        bad = bad | F.when(F.size(w) >= length, held(length, pairs)).otherwise(False)
     tagged = docs.select(row, words(F.col(text_col)).alias("_w"), F.monotonically_increasing_id().alias("_rid"))  # the id keeps the words from being computed per window
     return tagged.where(~bad).select("_row.*")
 

@@ -37,7 +37,7 @@ SEGMENT_IDS = 1_500_000
 PART_BYTES = 24_000_000
 END_ID = 2
 MAX_WORDS = 2_000_000  # remembered by a worker; a matter of speed
-BATCH_DOCS = 4000
+BATCH_BYTES = 24_000_000  # of text looked up at a time
 FEW_SEGMENTS = 100_000  # offsets of 16 bytes each that may be broadcast
 MARKS = "\u00a7\u00b6\u00a4\u00a6\u00ac"  # candidates to part words by
 
@@ -296,8 +296,12 @@ def segments(df: DataFrame, path: str, end: int = END_ID, id_col: str = "doc_id"
             )
 
         for b in releasing(batches):
-            for lo in range(0, b.num_rows, BATCH_DOCS):
-                c = b.slice(lo, BATCH_DOCS)
+            group = np.cumsum(pc.binary_length(b.column(1)).to_numpy(zero_copy_only=False)) // BATCH_BYTES
+            cuts = np.concatenate([[0], np.flatnonzero(np.diff(group)) + 1, [b.num_rows]]).tolist()
+            for lo, hi in zip(cuts, cuts[1:]):
+                c = b.slice(lo, hi - lo)
+                if not c.num_rows:
+                    continue
                 part = c.column(2)[0].as_py()
                 ids, own = known.encode(c.column(1), end)
                 docs.append(c.column(0))

@@ -262,7 +262,9 @@ def test_decontamination(spark, monkeypatch):
         hit = got[len(HOSTILE)]
         assert (hit["n_words"], hit["n_hit"], hit["n_items"], hit["items"]) == (15, 14, 3, "0,1,4")
         assert all(r["n_hit"] == 0 and r["items"] == "" for i, r in got.items() if i != len(HOSTILE))
-    assert decontaminate.clean_documents(docs(spark, values), bench).count() == len(values) - 1
+        left = decontaminate.clean_documents(docs(spark, values), bench)
+        assert left.columns == docs(spark, values).columns and sorted(r["doc_id"] for r in left.collect()) == [i for i in range(len(values)) if i != len(HOSTILE)]
+    assert decontaminate.clean_documents(docs(spark, values), bench.limit(0)).count() == len(values)
     assert decontaminate.scan(docs(spark, values), bench.limit(0)).where("n_hit > 0").count() == 0
 
 
