@@ -13,7 +13,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from clustertune.operators import kernels
@@ -24,13 +24,18 @@ SALTS = 64
 PARTS = "i int, rows int, m binary"
 
 
+def shared_path(spark: SparkSession, kind: str) -> str:
+    """A new path below the folder that the cluster names in spark.checkpoint.dir; a local one only where that is unset,
+    as in tests on one machine."""
+    base = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+    return f"{base or 'file:///tmp/clustertune-shared'}/{kind}-{uuid.uuid4().hex}"
+
+
 def stored(df: DataFrame, kind: str) -> DataFrame:
-    """``df`` through the folder named by spark.checkpoint.dir: cuts lineage, survives lost executors."""
-    spark = df.sparkSession
-    base = spark.sparkContext.getConf().get("spark.checkpoint.dir") or "file:///tmp/clustertune-shared"
-    path = f"{base}/{kind}-{uuid.uuid4().hex}"
+    """``df`` through the shared folder: cuts lineage, survives lost executors."""
+    path = shared_path(df.sparkSession, kind)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
 def packed(total: dict[int, np.ndarray]) -> pa.RecordBatch:

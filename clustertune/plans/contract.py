@@ -450,10 +450,10 @@ def silhouette_exact(spark, d):
     return M.silhouette(e, a).select(r6(F.col("silhouette")).alias("silhouette"))
 
 
-@query()
+@query(_C6 + _PAIR + ", m AS (SELECT u.id, u.cid AS own, v.cid AS other, avg(list_distance(u.x, v.x) * list_distance(u.x, v.x)) AS m FROM p u JOIN p v ON u.id <> v.id GROUP BY ALL), s AS (SELECT id, min(CASE WHEN own = other THEN m END) AS a, min(CASE WHEN own <> other THEN m END) AS b FROM m GROUP BY id) SELECT round(avg(coalesce((b - a) / greatest(a, b), 0)), 6) AS silhouette FROM s WHERE true")
 def silhouette_squared(spark, d):
     e, a, _ = _clustered(spark, d)
-    return M.silhouette(e, a, "squared")
+    return M.silhouette(e, a, "squared").select(r6(F.col("silhouette")).alias("silhouette"))
 
 
 @query(f"WITH {O.emb('e', 8)}, {O.centers('c', 'e', 6)}, {O.centers('b', 'e', 6, 7)}, {O.assign('x1', 'e', 'c')}, {O.assign('x2', 'e', 'b')}, w AS (SELECT cid, sum(dist * dist) AS v FROM x1 GROUP BY cid), o AS (SELECT cid, sum(dist * dist) AS v FROM x2 GROUP BY cid) SELECT round(avg(100 * (w.v - o.v) / o.v), 6) AS signed, round(avg(abs(100 * (w.v - o.v) / o.v)), 6) AS absolute, CAST(count(*) FILTER (o.v = 0) AS BIGINT) AS left_out FROM w JOIN o USING (cid)")
@@ -994,28 +994,31 @@ def bisecting_kmeans(spark, d):
     return K.mllib_kmeans(T.embeddings(spark, d, 8), 4, bisecting=True)
 
 
-@query()
+_NEAR = "(SELECT *, CASE WHEN abs(value - 20) <= abs(value - 200) THEN 0 ELSE 1 END AS cid, least(abs(value - 20), abs(value - 200)) AS dist FROM events)"
+
+
+@query(f"SELECT time_bucket(INTERVAL 1 DAY, ts) AS start, CAST(cid AS INT) AS cid, CAST(count(*) AS BIGINT) AS n, round(avg(dist), 6) AS mean_dist FROM {_NEAR} GROUP BY ALL")
 def stream_windows(spark, d):
     from clustertune.streaming import scoring as Z
 
     s = Z.scored(Z.events_stream(spark, d), np.array([[20.0], [200.0]]))
-    return Z.run_to_table(Z.windowed(s), "complete").select(F.col("w.start").alias("start"), "cid", "n", "mean_dist")
+    return Z.run_to_table(Z.windowed(s), "complete").select(F.col("w.start").cast("timestamp_ntz").alias("start"), "cid", "n", r6(F.col("mean_dist")).alias("mean_dist"))
 
 
-@query()
+@query(f"SELECT CAST(cid AS INT) AS cid, CAST(count(*) AS BIGINT) AS n, round(avg(dist), 6) AS mean_dist, avg(dist) > 75 AS alarm FROM {_NEAR} GROUP BY cid")
 def stream_drift(spark, d):
     from clustertune.streaming import scoring as Z
 
     s = Z.scored(Z.events_stream(spark, d), np.array([[20.0], [200.0]]))
-    return Z.run_to_table(Z.drift_monitor(s.select("cid", "dist"), [50.0, 50.0]), "update")
+    return Z.run_to_table(Z.drift_monitor(s.select("cid", "dist"), [50.0, 50.0]), "update").withColumn("mean_dist", r6(F.col("mean_dist")))
 
 
-@query()
+@query(f"SELECT CAST(0 AS INT) AS batch, CAST(cid AS INT) AS cid, CAST(20 + 180 * cid AS DOUBLE) AS value FROM range(2) r(cid) UNION ALL SELECT CAST(1 AS INT), CAST(cid AS INT), round(avg(value), 6) FROM {_NEAR} GROUP BY cid")
 def stream_minibatch_centers(spark, d):
     from clustertune.streaming import scoring as Z
 
     steps = Z.minibatch_centers(Z.events_stream(spark, d), np.array([[20.0], [200.0]]))
-    return rows(spark, [(i, j, float(v)) for i, c in enumerate(steps) for j, v in enumerate(c[:, 0])], "batch int, cid int, value double")
+    return rows(spark, [(i, j, float(v)) for i, c in enumerate(steps) for j, v in enumerate(c[:, 0])], "batch int, cid int, value double").withColumn("value", r6(F.col("value")))
 
 
 @query("SELECT CAST(count(*) AS BIGINT) AS n FROM events v JOIN events c ON v.user_id = c.user_id AND v.event_type = 'view' AND c.event_type = 'click' AND c.ts >= v.ts AND c.ts <= v.ts + INTERVAL 1 HOUR")

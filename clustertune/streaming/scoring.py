@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from clustertune.functions.vectors import l2
 from clustertune.operators import kernels
-from clustertune.operators.kmeans import Job, wave_sums
+from clustertune.operators.kmeans import Job, shared_path, wave_sums
 
 
 def events_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -27,8 +27,14 @@ def scored(events: DataFrame, centers: np.ndarray, features=None) -> DataFrame:
 
 
 def run_to_table(df: DataFrame, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
-    """Runs a stream over what is available and returns its sink as a table."""
+    """Runs a stream over what is available and returns its sink as a table: Parquet files for rows that are appended;
+    the driver's memory for aggregates that are updated or complete, which have a row per group."""
     spark = df.sparkSession
+    if mode == "append":
+        base = shared_path(spark, "stream")
+        w = df.writeStream.format("parquet").option("path", f"{base}/rows").option("checkpointLocation", checkpoint or f"{base}/checkpoint")
+        w.outputMode(mode).trigger(availableNow=True).start().awaitTermination()
+        return spark.read.schema(df.schema).parquet(f"{base}/rows")
     name = f"s{uuid.uuid4().hex}"
     w = df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
     if checkpoint:
