@@ -131,8 +131,9 @@ def clean_documents(docs: DataFrame, bench: DataFrame, text_col: str = "text") -
 
     for length, pairs in sorted(known.items()):
         bad = bad | F.when(F.size(w) >= length, held(length, pairs)).otherwise(False)
-    tagged = docs.select(row, words(F.col(text_col)).alias("_w"), F.monotonically_increasing_id().alias("_rid"))  # the id keeps the words from being computed per window
-    return tagged.where(~bad).select("_row.*")
+    # The row number, which the condition must use, keeps the optimizer from computing the words once per window.
+    tagged = docs.select(row, words(F.col(text_col)).alias("_w"), F.monotonically_increasing_id().alias("_rid"))
+    return tagged.where(~bad & (F.col("_rid") >= 0)).select("_row.*")
 
 
 def query(spark, sf_dir: str) -> DataFrame:
