@@ -43,19 +43,31 @@ def packed(total: dict[int, np.ndarray]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(list(total), pa.int32()), pa.array([len(m) for m in total.values()], pa.int32()), pa.array([np.ascontiguousarray(m, dtype=np.float64).tobytes() for m in total.values()], pa.binary())], ["i", "rows", "m"])
 
 
-def added(parts: DataFrame) -> dict[int, np.ndarray]:
-    """The sums of the matrices of each number, added within salts first, so that no task gets one from every task."""
+def _sum(matrices) -> np.ndarray:
+    total = None
+    for raw in matrices:
+        m = np.frombuffer(raw, dtype=np.float64)
+        total = m.copy() if total is None else np.add(total, m, out=total)
+    return total
+
+
+def added(parts: DataFrame, few: bool = False) -> dict[int, np.ndarray]:
+    """The sums of the matrices of each number, added within salts first, so that no task gets one from every task.
+    ``few``: all of them together are small (the caller has multiplied tasks by bytes), and the driver adds them."""
 
     def add(table: pa.Table) -> pa.Table:
-        total = None
-        for raw in table.column("m"):
-            m = np.frombuffer(raw.as_py(), dtype=np.float64)
-            total = m.copy() if total is None else np.add(total, m, out=total)
+        total = _sum(m.as_py() for m in table.column("m"))
         return pa.table({"i": table.column("i").slice(0, 1), "rows": table.column("rows").slice(0, 1), "m": pa.array([total.tobytes()], pa.binary())})
 
-    once = parts.withColumn("salt", F.pmod(F.spark_partition_id(), F.lit(SALTS))).groupBy("i", "salt").applyInArrow(add, PARTS)
-    out = once.groupBy("i").applyInArrow(add, PARTS).toArrow()  # a matrix per number
-    return {i: np.frombuffer(m, dtype=np.float64).reshape(rows, -1) for i, rows, m in zip(*(out.column(c).to_pylist() for c in ("i", "rows", "m")))}
+    if not few:
+        parts = parts.withColumn("salt", F.pmod(F.spark_partition_id(), F.lit(SALTS))).groupBy("i", "salt").applyInArrow(add, PARTS).groupBy("i").applyInArrow(add, PARTS)
+    each: dict[int, list[bytes]] = {}
+    rows = {}
+    table = parts.toArrow()  # a matrix per number, or small
+    for i, n, m in zip(*(table.column(c).to_pylist() for c in ("i", "rows", "m"))):
+        each.setdefault(i, []).append(m)
+        rows[i] = n
+    return {i: _sum(m).reshape(rows[i], -1) for i, m in each.items()}
 
 
 @dataclass

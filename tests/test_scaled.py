@@ -63,6 +63,7 @@ def test_lanes_and_quality(spark, both):
 def test_choice_by_size(spark):
     pts = spark.createDataFrame([(i, i % 2, [float(i), float(i % 7), float(i % 3)]) for i in range(60)], "point_id long, label int, features array<double>")
     near, far = trials(pts, 2), trials(pts, 2, limit=0)
+    far.tasks = None  # as on a large cluster
     assert isinstance(near, LocalData) and isinstance(far, SparkTrials)
     same(S.uniform_search(near, [2], [3, 4], FAST, max_iter=10), S.uniform_search(far, [2], [3, 4], FAST, max_iter=10), evals=False)
 
