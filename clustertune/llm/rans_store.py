@@ -15,6 +15,8 @@ any order among themselves; an empty table gives an empty dataset; extra columns
 
 from __future__ import annotations
 
+import json
+import re
 import struct
 import zlib
 
@@ -39,6 +41,8 @@ END_ID = 2
 MAX_WORDS = 2_000_000  # remembered by a worker; a matter of speed
 BATCH_BYTES = 24_000_000  # of text looked up at a time
 FEW_SEGMENTS = 100_000  # offsets of 16 bytes each that may be broadcast
+_SYMBOLS = re.compile(r"(?<=[A-Za-z])[!\"#$%&()*+,\-./:;=?@\[\\\]^_`{|}~]+\Z")
+_DEPENDS = r"[^\x{0}-\x{2FF}]|<"
 MARKS = "\u00a7\u00b6\u00a4\u00a6\u00ac"  # candidates to part words by
 
 
@@ -196,7 +200,8 @@ class WordIds:
         marks = [(f" {c} ", self._ids([f"a {c} a"])[0]) for c in MARKS]
         self.marks = [(m, ids[1]) for m, ids in marks if len(ids) == 3]
 
-        self.stops = self.learned([",", "."])
+        kinds = [n["type"] for n in (json.loads(self.tokenizer.to_str()).get("normalizer") or {}).get("normalizers", [])]
+        self.folds = "NFC" in kinds and "Lowercase" in kinds
         self.words = pa.array([], pa.string())  # those remembered; ``begin`` and ``end`` delimit their ids in ``flat``
         self.flat, self.begin, self.end = np.empty(0, self.dtype), np.empty(0, np.int64), np.empty(0, np.int64)
 
@@ -230,23 +235,28 @@ class WordIds:
 
     def _fresh(self, words: list[str]) -> list[bytes]:
         """The ids of words that are not remembered."""
-        # A full stop or comma after an ASCII letter is a token of its own: the word before it is looked up alone. Other
-        # letters may gain a mark, which is no letter, when composed or lowered; it and the stop are then tokenized as one.
-        closed = [w[-1:] in self.stops and w[-2:-1].isascii() and w[-2:-1].isalpha() for w in words]
-        stems = [w[:-1] for w, c in zip(words, closed) if c]
+        # ASCII symbols at a word's end, after an ASCII letter, are tokens of their own: the word before them is looked up
+        # alone. Other letters may gain a mark, which is no letter, when composed or lowered; that mark and the symbols are
+        # then tokenized as one. Apostrophes begin shortened forms, angle brackets special tokens.
+        cuts = [len(w) - len(m[0]) if (m := _SYMBOLS.search(w)) else 0 for w in words]
+        stems = [w[:n] for w, n in zip(words, cuts) if n]
         new = {}
         for w, k in zip(stems, self._places(pa.array(stems, pa.string())).tolist()):
             if k >= 0:
                 new[w] = self.flat[self.begin[k] : self.end[k]].tobytes()
-        plain = dict.fromkeys(w[:-1] if c else w for w, c in zip(words, closed))
+        plain = dict.fromkeys(w[:n] if n else w for w, n in zip(words, cuts)) | dict.fromkeys(w[n:] for w, n in zip(words, cuts) if n)
         new |= self.learned([w for w in plain if w not in new])
-        return [new[w[:-1]] + self.stops[w[-1]] if c else new[w] for w, c in zip(words, closed)]
+        return [new[w[:n]] + new[w[n:]] if n else new[w] for w, n in zip(words, cuts)]
 
     def encode(self, texts: pa.Array, end: int) -> tuple[np.ndarray, np.ndarray]:
         """The ids of all texts in their order, ``end`` after each, and each text's number of ids."""
         parts = pc.split_pattern(pc.replace_substring(pc.fill_null(texts, ""), "\n", " "), " ")
         coded = parts.flatten().dictionary_encode()
         words, which = coded.dictionary, coded.indices.to_numpy()
+        if self.folds:  # A-Z by a-z where nothing depends on it: no mark to compose with, no special token
+            kept = pc.match_substring_regex(words, _DEPENDS)
+            lowered = pc.if_else(kept, words, pc.ascii_lower(words)).dictionary_encode()
+            words, which = lowered.dictionary, lowered.indices.to_numpy()[which]
         slots = self._places(words)
         missing = np.flatnonzero(slots < 0)
         flat, begin, stop = self.flat, self.begin, self.end

@@ -1,5 +1,7 @@
 """Word ids before full stops and commas against the tokenizer on whole texts."""
 
+import random
+
 import numpy as np
 import pyarrow as pa
 from clustertune import _tokenizer_assets as P
@@ -15,3 +17,15 @@ def test_letters_that_decompose_before_stops():
     ids, sizes = words.encode(pa.array(texts), 2)
     for t, own in zip(texts, np.split(ids, np.cumsum(sizes)[:-1])):
         assert own.tolist() == [*words.tokenizer.encode(t, add_special_tokens=False).ids, 2], t
+
+
+def test_case_marks_and_symbols():
+    """Folded case and symbols at word ends against the library on hostile words."""
+    rng = random.Random(3)
+    words = rans_store.WordIds(P.path("word_bpe_49k.json"))
+    kinds = ["abcXYZHhIiJjTtWw", "़̱́̇̈̌̂ௗ", "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~", "éÉßİıſΣςǅÅK中पक़१1 \n\t\x1c"]
+    ends = ["", "'s", "'S", "'LL.", "<|ENDOFTEXT|>", "<|endoftext|>."]
+    texts = ["".join(rng.choice(rng.choice(kinds)) for _ in range(rng.randint(0, 14))) + rng.choice(ends) for _ in range(5000)]
+    ids, sizes = words.encode(pa.array(texts), 2)
+    for t, own in zip(texts, np.split(ids, np.cumsum(sizes)[:-1])):
+        assert own.tolist() == [*words.tokenizer.encode(t, add_special_tokens=False).ids, 2], t
