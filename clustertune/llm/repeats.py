@@ -245,6 +245,7 @@ def repeated_spans(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     texts = df.select(F.xxhash64(id_col, text_col).alias("_k"), F.col(text_col).alias("_t"))
     rows = saved(_anchor_rows(texts, length, k), "anchors")
     again = rows.groupBy("_h").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1").select("_h")
+    again = saved(again, "again")  # apart from the join, so that adaptive execution can split a hot anchor in it
     listed = rows.join(again, "_h").groupBy("_k").agg(F.collect_list(F.struct("_h", "_p", "_s", "_e")).alias("_l"))  # a text's own anchors
     cut = saved(_contexts(texts.join(listed, "_k"), length), "contexts")
     each = cut.groupBy("_h", "_c").agg(F.count(F.lit(1)).alias("_n"), F.min(F.struct("_k", "_p")).alias("_rep"))
