@@ -38,8 +38,8 @@ CHECKPOINT = 128
 SEGMENT_IDS = 1_500_000
 PART_BYTES = 24_000_000
 END_ID = 2
-MAX_WORDS = 2_000_000  # remembered by a worker; a matter of speed
-BATCH_BYTES = 24_000_000  # of text looked up at a time
+MAX_WORDS = 1_500_000  # remembered by a worker; a matter of speed
+BATCH_BYTES = 12_000_000  # of text looked up at a time
 FEW_SEGMENTS = 100_000  # offsets of 16 bytes each that may be broadcast
 _SYMBOLS = re.compile(r"(?<=[A-Za-z])[!\"#$%&()*+,\-./:;=?@\[\\\]^_`{|}~]+\Z")
 _DEPENDS = r"[^\x{0}-\x{2FF}]|<"
