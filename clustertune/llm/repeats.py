@@ -258,7 +258,8 @@ def repeated_spans(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     blocks = max(8, int(different.count() // (4 * BLOCK_ROWS)))
     found = _merged(different.where(F.col("_m") <= hot).repartition(blocks, "_h").sortWithinPartitions("_h"), length)
     found = found.unionByName(_counted(different.where(F.col("_m") > hot), length))
-    places = cut.select("_h", "_c", "_k", "_s", "_e").join(each.select("_h", "_c", "_n"), ["_h", "_c"]).join(found, ["_h", "_c"], "left")
+    marks = each.select("_h", "_c", "_n").join(found, ["_h", "_c"], "left").where("_n > 1 OR size(_r) > 0")
+    places = cut.select("_h", "_c", "_k", "_s", "_e").join(saved(marks, "marks"), ["_h", "_c"])  # one join of two exchanges: a hot context can be split
     whole = F.array(F.struct(F.lit(0).alias("a"), (F.col("_e") - F.col("_s") + 1 + length - 1).alias("b")))
     places = places.withColumn("_r", F.when(F.col("_n") > 1, whole).otherwise(F.col("_r"))).where(F.size("_r") > 0)
     return places.groupBy("_k").agg(F.flatten(F.collect_list(F.transform("_r", lambda x: F.struct((x["a"] + F.col("_s")).alias("a"), (x["b"] + F.col("_s")).alias("b"))))).alias("_r"))
