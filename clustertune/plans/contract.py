@@ -334,7 +334,7 @@ _W4 = f"{O.few_letters('w', 8)}, f AS (SELECT *, ({O.h(17)}) % 3 AS fold FROM w)
 
 
 def _trained(spark, d):
-    p = _letters(spark, d)
+    p = K.stored(_letters(spark, d), "points")
     train, test = p.where("fold <> 0"), p.where("fold = 0")
     c = K.run_wave(train, [K.Job(start(train, 6))], 2)[0].centers
     cls = M.label_clusters(A.assign_exact(train, c), train)
@@ -369,6 +369,7 @@ def _cv_sql(d: int, k: int, fold: int, t: int = 3) -> str:
 
 def cv_errors(spark, pts: DataFrame, grid: list[tuple[int, int]], folds: int, max_iter: int) -> list[tuple[int, int, float]]:
     """Cross-validated errors of all configs, trained as one wave: one scan an iteration for all configs and folds."""
+    pts = K.stored(pts.select("point_id", "label", "features", "fold"), "points")  # scanned in each iteration
     most = {f: start(pts.where(F.col("fold") != f), max(k for _, k in grid)) for f in range(folds)}  # smaller k: its first rows
     starts = {(d, k, f): most[f][:k, :d] for d, k in grid for f in range(folds)}
     jobs = {key: K.Job(c, key[2]) for key, c in starts.items()}
@@ -477,7 +478,7 @@ _CURVE = "cv AS (" + " UNION ALL ".join(_one_step_sql(k) for k in CURVE_KS) + ")
 
 def _curve(spark, d) -> DataFrame:
     """One-step errors of the first fold for all k: centres are not moved, one scan for all k."""
-    p = _letters(spark, d, 4)
+    p = K.stored(_letters(spark, d, 4), "points")
     train, test = p.where("fold <> 0"), p.where("fold = 0")
     most = start(train, max(CURVE_KS))  # the starts for smaller k are its first rows
     top = M.overall_majority(train)

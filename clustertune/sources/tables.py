@@ -8,6 +8,8 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from clustertune.operators.kmeans import stored
+
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 # The letters whose frequencies are features of W4.
 LETTERS = list("abcdefghijklmnopqrstuvwxyzäöüßéèàçñáíóú")
@@ -123,8 +125,9 @@ def standardized(df: DataFrame, cols: list[str], keep: list[str]) -> DataFrame:
 
 
 def lineitem_points(spark: SparkSession, sf_dir: str, kind: str = "rev") -> DataFrame:
-    """W1 (``rev``), W2 (``unit``) and W3 (``flag``): standardised features, labels by exact quantile bands."""
-    raw = lineitem_columns(spark, sf_dir)
+    """W1 (``rev``), W2 (``unit``) and W3 (``flag``): standardised features, labels by exact quantile bands. The numbered
+    rows are stored once, since bands, scales and every iteration scan them."""
+    raw = stored(lineitem_columns(spark, sf_dir), "lineitem")
     if kind == "flag":
         label = F.when(F.col("l_returnflag") == "A", 0).when(F.col("l_returnflag") == "N", 1).otherwise(2)
     else:
