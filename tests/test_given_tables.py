@@ -10,7 +10,7 @@ from clustertune.sources import tables as T
 
 SF = "/root/testdata/sf0.001"
 pytestmark = pytest.mark.skipif(not os.path.isdir(SF), reason="no test data")
-NAMES = ["config_grid_function", "cost_cube", "cost_grouping_sets", "cost_rollup", "lane_schedule", "lane_schedule_wide", "lane_waves", "response_costs", "reuse_plan", "tested_configs"]
+NAMES = ["config_grid_function", "cost_cube", "cost_grouping_sets", "cost_rollup", "lane_schedule", "lane_schedule_wide", "lane_waves", "response_costs", "reuse_plan", "tested_configs", "untested_configs"]
 
 
 def read_bytes(spark):
